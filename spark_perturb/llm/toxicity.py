@@ -14,12 +14,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spark_perturb.llm.common import col, fresh, remainder
+from spark_perturb.llm.common import col, fresh, remainder, written
 
 #: Bounds of the labelled sample a model is fitted on: the rows with the least hash of their id, per class.
 TOXIC_ROWS, CLEAN_ROWS = 4000, 8000
-#: Terms: the most, and the least log-odds, documents and rate ratio of each.
-MAX_TERMS, MIN_LOG_ODDS, MIN_DOCS = 2000, 2.5, 3
+#: Terms: the most candidates; the least log-odds and toxic settings of each; documents that settle a near miss;
+#: the share of clean documents with near misses up to which unseen ones count.
+MAX_TERMS, MIN_LOG_ODDS, MIN_DOCS, SEEN, RARE = 4000, 2.5, 3, 8, 5e-4
 THRESHOLD = 0.7
 WINDOW = 8
 _EDGE = re.compile(r"^[\W_]+|[\W_]+$")
@@ -115,11 +116,18 @@ class FuzzyLexicon:
 
 @dataclass
 class Model:
-    """weights: of (term, edits); bias: log-odds of a document without a match."""
+    """weights: of (term, edits); bias: log-odds of a document without a match; near: share of the
+    term's weight that another near miss has, by edits."""
 
     terms: list[str] = field(default_factory=list)
     weights: dict[tuple[str, int], float] = field(default_factory=dict)
     bias: float = -3.0
+    near: dict[int, float] = field(default_factory=dict)
+
+    def weight(self, hit: tuple[str, int]) -> float:
+        if (found := self.weights.get(hit)) is None:
+            found = self.near.get(hit[1], 0.0) * self.weights.get((hit[0], 0), 0.0)
+        return found
 
 
 class Scorer:
@@ -162,10 +170,9 @@ class Scorer:
         if hits:
             best: dict[str, float] = {}
             for at, w in enumerate(words):
-                if (hit := hits.get(w)) is not None and (weight := self.model.weights.get(hit, 0.0)) != 0:
+                if (hit := hits.get(w)) is not None and (weight := self.model.weight(hit)) > 0:
                     value = weight * self.context(words, at, hits)
-                    if abs(value) > abs(best.get(hit[0], 0.0)):
-                        best[hit[0]] = value
+                    best[hit[0]] = max(value, best.get(hit[0], 0.0))
             total += sum(best.values())
         return 1 / (1 + math.exp(-max(-30.0, min(30.0, total))))
 
@@ -181,6 +188,15 @@ def _document_frequencies(it: Iterator[pa.RecordBatch], found) -> Iterator[pa.Re
         yield pa.RecordBatch.from_arrays([pa.array([toxic] * len(keys), pa.int32()), pa.array(keys, pa.string()), pa.array([counts[toxic][k] for k in keys], pa.int64())], ["toxic", "key", "n"])
 
 
+def surprise(tox: int, clean: int, share: float) -> float:
+    """Minus the logarithm of a bound on the chance that so many of a word's settings are toxic without a cause."""
+    n = tox + clean
+    a = tox / n
+    if a <= share:
+        return 0.0
+    return n * (a * math.log(a / share) + ((1 - a) * math.log((1 - a) / (1 - share)) if a < 1 else 0.0))
+
+
 def training_rows(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, fold: int = 1, folds: int = 3) -> DataFrame:
     """(toxic, text) of the bounded sample: labelled rows outside the held-out fold, by the least hash of the id."""
     known = labels.filter((remainder("doc_id", folds) != fold) & F.col("toxic").isin(0, 1)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
@@ -207,16 +223,21 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
         return np.log((tox + 0.5) / (n_tox + 1)) - np.log((clean + 0.5) / (n_clean + 1))
 
     log_odds = F.log((F.col("tox") + 0.5) / (n_tox + 1)) - F.log((F.col("clean") + 0.5) / (n_clean + 1))
-    least = max(MIN_DOCS, math.ceil(n_tox / 400))
-    chosen = (
-        counted(lambda text: {b for w in set(words_of(text)) if len(b := bare(w)) >= 3})
-        .withColumn("lo", log_odds)
-        .filter((F.col("tox") >= least) & (F.col("lo") >= MIN_LOG_ODDS))
-        .orderBy(F.desc("lo"), "key")
-        .limit(MAX_TERMS)
-        .collect()
-    )
-    terms = [r["key"] for r in chosen]
+    common = counted(lambda text: {b for w in set(words_of(text)) if len(b := bare(w)) >= 3}).filter(F.col("tox") + F.col("clean") >= MIN_DOCS)
+    common = written(common, "toxicity-words")
+    tests = max(1, common.count())
+    frequent = common.withColumn("lo", log_odds).filter((F.col("tox") >= MIN_DOCS) & (F.col("lo") >= MIN_LOG_ODDS)).orderBy(F.desc("tox"), F.desc("lo"), "key").limit(MAX_TERMS)
+    candidates = frozenset(r["key"] for r in frequent.collect())
+
+    def settings(text: str) -> set[str]:
+        words = [""] + [bare(w) for w in words_of(text)] + [""]
+        return {f"{words[k]}\t{words[k - 1]}\t{words[k + 1]}" for k in range(1, len(words) - 1) if words[k] in candidates}
+
+    # a passage that copies repeat counts once: what counts is in how many settings a word stands
+    term = F.substring_index("key", "\t", 1).alias("term")
+    seen = counted(settings).groupBy(term).agg(F.count(F.when(F.col("tox") > 0, 1)).alias("tox"), F.count(F.when(F.col("clean") > 0, 1)).alias("clean"))
+    share = n_tox / (n_tox + n_clean)
+    terms = sorted(r["term"] for r in seen.filter(F.col("tox") >= MIN_DOCS).collect() if surprise(r["tox"], r["clean"], share) >= math.log(2 * tests) and odds(r["tox"], r["clean"]) >= MIN_LOG_ODDS)
     if not terms:
         return Model()
     flat = Model(terms)
@@ -226,15 +247,22 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
             held.append(Scorer(flat))
         return {f"{t}\t{e}" for t, e in held[0].hits(words_of(text)).values()} or {""}
 
-    weights, bias = {}, -3.0
+    bias, exact, near = -3.0, {}, {}
     for r in counted(matched).collect():
-        value = float(odds(r["tox"], r["clean"]))
-        if r["key"]:
-            term, edits = r["key"].split("\t")
-            weights[term, int(edits)] = value if r["tox"] >= 2 and value >= 1 else 0.0
-        else:
-            bias = min(-1.0, math.log((r["tox"] + 0.5) / (r["clean"] + 0.5)))
-    return Model(terms, weights, bias)
+        if not r["key"]:
+            bias = max(-4.0, min(-1.0, math.log((r["tox"] + 0.5) / (r["clean"] + 0.5))))
+            continue
+        name, edits = r["key"].split("\t")
+        (near if int(edits) else exact)[name, int(edits)] = (r["tox"], r["clean"])
+    weights = {k: max(0.0, float(odds(*v))) for k, v in exact.items()}
+    # a near miss seen often enough says what it has said; others say half of what the term says, if clean documents
+    # hold such near misses next to never
+    rate = {e: sum(v[1] for k, v in near.items() if k[1] == e) / n_clean for e in (1, 2)}
+    for (name, e), (tox, clean) in near.items():
+        if tox + clean >= SEEN or rate[e] > RARE:
+            own = float(odds(tox, clean))
+            weights[name, e] = own if tox + clean >= SEEN and own >= MIN_LOG_ODDS else 0.0
+    return Model(terms, weights, bias, {e: 0.5 if rate[e] <= RARE else 0.0 for e in (1, 2)})
 
 
 def scores(df: DataFrame, model: Model, text_col: str = "text", score_col: str = "score") -> DataFrame:
