@@ -18,9 +18,8 @@ from spark_perturb.llm.common import col, fresh, remainder, written
 
 #: Bounds of the labelled sample a model is fitted on: the rows with the least hash of their id, per class.
 TOXIC_ROWS, CLEAN_ROWS = 4000, 8000
-#: Terms: the most candidates; the least log-odds and toxic settings of each; documents that settle a near miss;
-#: the share of clean documents with near misses up to which unseen ones count.
-MAX_TERMS, MIN_LOG_ODDS, MIN_DOCS, SEEN, RARE = 4000, 2.5, 3, 8, 5e-4
+#: Terms: the most candidates; the least log-odds and toxic settings of each; documents that settle a near miss.
+MAX_TERMS, MIN_LOG_ODDS, MIN_DOCS, SEEN = 4000, 2.5, 3, 8
 THRESHOLD = 0.7
 WINDOW = 8
 _EDGE = re.compile(r"^[\W_]+|[\W_]+$")
@@ -116,17 +115,17 @@ class FuzzyLexicon:
 
 @dataclass
 class Model:
-    """weights: of (term, edits); bias: log-odds of a document without a match; near: share of the
-    term's weight that another near miss has, by edits."""
+    """weights: of (term, edits); bias: log-odds of a document without a match; near: share of a
+    term's weight that near misses without a weight of their own have."""
 
     terms: list[str] = field(default_factory=list)
     weights: dict[tuple[str, int], float] = field(default_factory=dict)
     bias: float = -3.0
-    near: dict[int, float] = field(default_factory=dict)
+    near: float = 0.5
 
     def weight(self, hit: tuple[str, int]) -> float:
         if (found := self.weights.get(hit)) is None:
-            found = self.near.get(hit[1], 0.0) * self.weights.get((hit[0], 0), 0.0)
+            found = self.near * self.weights.get((hit[0], 0), 0.0)
         return found
 
 
@@ -255,14 +254,12 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
         name, edits = r["key"].split("\t")
         (near if int(edits) else exact)[name, int(edits)] = (r["tox"], r["clean"])
     weights = {k: max(0.0, float(odds(*v))) for k, v in exact.items()}
-    # a near miss seen often enough says what it has said; others say half of what the term says, if clean documents
-    # hold such near misses next to never
-    rate = {e: sum(v[1] for k, v in near.items() if k[1] == e) / n_clean for e in (1, 2)}
-    for (name, e), (tox, clean) in near.items():
-        if tox + clean >= SEEN or rate[e] > RARE:
+    # a near miss that clean documents hold says what it has been seen to say; any other, half of what its term says
+    for key, (tox, clean) in near.items():
+        if clean:
             own = float(odds(tox, clean))
-            weights[name, e] = own if tox + clean >= SEEN and own >= MIN_LOG_ODDS else 0.0
-    return Model(terms, weights, bias, {e: 0.5 if rate[e] <= RARE else 0.0 for e in (1, 2)})
+            weights[key] = own if tox + clean >= SEEN and own >= MIN_LOG_ODDS else 0.0
+    return Model(terms, weights, bias)
 
 
 def scores(df: DataFrame, model: Model, text_col: str = "text", score_col: str = "score") -> DataFrame:
