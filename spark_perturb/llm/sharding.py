@@ -38,10 +38,13 @@ def shuffled(df: DataFrame, shard: str, bucket: str, place: str, seed: int = SEE
 
     def one(group: tuple, table: pa.Table) -> pa.Table:
         order = fisher_yates(table.num_rows, (seed, group[0].as_py(), group[1].as_py()))
-        return table.take(pa.array(order)).append_column(place, pa.array(np.arange(table.num_rows)))
+        return table.take(pa.array(order)).append_column("place", pa.array(np.arange(table.num_rows)))
 
-    schema = ", ".join(f"`{f.name.replace('`', '``')}` {f.dataType.simpleString()}" for f in df.schema.fields)
-    return df.groupBy(shard, bucket).applyInArrow(one, f"{schema}, {place} long")
+    # plain names on the way: grouped functions do not take columns with dots in their names
+    at = {c: f"c{k}" for k, c in enumerate(df.columns)}
+    schema = ", ".join(f"{at[f.name]} {f.dataType.simpleString()}" for f in df.schema.fields)
+    plain = df.toDF(*at.values()).groupBy(at[shard], at[bucket])
+    return plain.applyInArrow(one, f"{schema}, place long").toDF(*df.columns, place)
 
 
 def fisher_yates(n: int, seed: tuple[int, ...]) -> np.ndarray:
