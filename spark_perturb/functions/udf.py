@@ -10,17 +10,18 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from spark_perturb.plans.search import carve_blocks, plan_split
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def keep_udf(m: pd.Series, amp: pd.Series) -> pd.Series:
     """The keep probability, vectorized; equals the native expression."""
     return (amp - 1) / (m - 1 + amp)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def entropy_udaf(counts: pd.Series) -> float:
     """Entropy in bits of a group's counts."""
     p = counts / counts.sum()
@@ -28,7 +29,7 @@ def entropy_udaf(counts: pd.Series) -> float:
     return float(-(p * np.log2(p)).sum())
 
 
-@F.udtf(returnType="block int, code int, cnt bigint")
+@F.udtf(returnType=T.StructType([T.StructField("block", T.IntegerType()), T.StructField("code", T.IntegerType()), T.StructField("cnt", T.LongType())]))
 class BlockTable:
     """(codes, counts, theta) -> carved blocks as rows."""
 
