@@ -41,7 +41,8 @@ def test_windowed_estimates(spark, sf_dir, tmp_path):
     plan = fitted(spark, sf_dir)
     pub = stream.randomize(stream.late_bounded(bound(source(spark, sf_dir, tmp_path)), "40 days"), plan, "k")
     drain(stream.windowed_cells(pub, "1 day"), tmp_path, "cells_stream", "complete")
-    est = stream.cells_to_estimates(spark.table("cells_stream"), plan_table(spark, plan))
+    spark.table("cells_stream").write.parquet(str(tmp_path / "cells"))  # as a sink would
+    est = stream.cells_to_estimates(spark.read.parquet(str(tmp_path / "cells")), plan_table(spark, plan))
     per_day = est.groupBy("start").agg(F.sum("est").alias("n"))
     assert abs(per_day.agg(F.sum("n")).first()[0] - 1000) < 1e-6
 
