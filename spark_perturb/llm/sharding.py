@@ -13,6 +13,8 @@ N_SHARDS = 24
 SEED = 20240607
 #: Bytes that a bucket holds on average; one bucket is shuffled in memory by one task.
 BUCKET_BYTES = 2 << 20
+#: Buckets up to which their offsets are broadcast, a few dozen bytes each.
+BROADCAST_BUCKETS = 1_000_000
 
 
 def size_of(text: Column) -> Column:
@@ -78,7 +80,8 @@ def write_shards(df: DataFrame, path: str, id_col: str = "doc_id", text_col: str
         F.col(bucket).alias("__b"),
         F.coalesce(F.expr(f"sum(__n) over (partition by {shard} order by {bucket} rows between unbounded preceding and 1 preceding)"), F.lit(0)).alias("__before"),
     )
-    # at most one row for each 2 MB of input; far below a broadcast's bound unless the input passes 100 TB
+    # one row for each bucket: their number is known, and beyond the bound the records move instead
+    before = F.broadcast(before) if buckets * shards <= BROADCAST_BUCKETS else before
     joined = back.join(before, (F.col(shard) == F.col("__s")) & (F.col(bucket) == F.col("__b")))
     return joined.select(*(col(c) for c in df.columns), F.col(shard).alias("shard"), F.col(bucket).alias("bucket"), (F.col("__before") + F.col(place)).alias("slot"))
 
