@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spark_perturb.llm.common import col, written
+from spark_perturb.llm.common import col, fresh, written
 from spark_perturb.llm.graph import connected_components
 
 MIN_COSINE = 0.95
@@ -221,6 +221,6 @@ def embedding_report(df: DataFrame, id_col: str = "vec_id", vector_col: str = "e
 
 def drop_near_vectors(df: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", min_cosine: float = MIN_COSINE) -> DataFrame:
     """The rows of ``df`` whose vector is kept, with all columns; rows with a null id stay."""
-    gone = embedding_report(df, id_col, vector_col, min_cosine).filter("not kept").select(F.col("vec_id").alias("__gone")).distinct()
-    return df.join(gone, col(id_col) == F.col("__gone"), "left_anti")
-
+    (gone_id,) = fresh(df, "gone")
+    gone = embedding_report(df, id_col, vector_col, min_cosine).filter("not kept").select(F.col("vec_id").alias(gone_id)).distinct()
+    return df.join(gone, col(id_col) == F.col(gone_id), "left_anti")

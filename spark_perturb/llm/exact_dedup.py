@@ -7,9 +7,9 @@ from pyspark.sql import functions as F
 
 from spark_perturb.llm.common import SPACE, col, fresh, written
 
-#: Bits of the filter that is broadcast (4 MB). A fuller filter lets more rows through to the exact step, nothing else.
-FILTER_BITS = 1 << 25
-_WORD = 32768
+#: Bits of the filter that is broadcast: so many for each row, within bounds (4 MB to 64 MB). A fuller filter lets
+#: more rows through to the exact step, nothing else.
+ROW_BITS, LEAST_BITS, MOST_BITS = 16, 1 << 25, 1 << 29
 
 
 def normalised(text: Column) -> Column:
@@ -17,11 +17,16 @@ def normalised(text: Column) -> Column:
     return F.regexp_replace(F.coalesce(text, F.lit("")), f"[{SPACE}]+", "")
 
 
+def filter_bits(rows: int) -> int:
+    """The power of two that gives each row its bits, within the bounds of what is broadcast."""
+    return min(MOST_BITS, max(LEAST_BITS, 1 << (rows * ROW_BITS - 1).bit_length())) if rows else LEAST_BITS
+
+
 def _positions(sha: Column, bits: int) -> list[Column]:
     return [F.pmod(F.xxhash64(sha, F.lit(seed)), F.lit(bits)) + 1 for seed in (1, 2)]
 
 
-def repeated_filter(keys: DataFrame, sha: str, bits: int = FILTER_BITS) -> DataFrame:
+def repeated_filter(keys: DataFrame, sha: str, bits: int) -> DataFrame:
     """First pass: ``(word, map)``, at most ``bits / 32768`` rows of 4 KB: the filter's bits that two or more keys set.
 
     Only bit numbers and counts move, summed before the exchange; a hot key is one bit number.
@@ -42,15 +47,15 @@ def _is_set(bitmap: Column, at: Column) -> Column:
     return F.coalesce(F.getbit(byte, (bit % 8).cast("int")) == 1, F.lit(False))
 
 
-def maybe_repeated(rows: DataFrame, sha: str, filter_table: DataFrame, flag: str, bits: int = FILTER_BITS) -> DataFrame:
+def maybe_repeated(rows: DataFrame, sha: str, filter_table: DataFrame, flag: str, bits: int) -> DataFrame:
     """Second pass: ``rows`` with a boolean ``flag``, false only where no other row has the same key. No exchange."""
     out, tests = rows, []
-    for k, at in enumerate(_positions(col(sha), bits)):
-        word, bitmap = f"{flag}_w{k}", f"{flag}_m{k}"
+    words, bitmaps = fresh(rows, "word", "word"), fresh(rows, "map", "map")
+    for word, bitmap, at in zip(words, bitmaps, _positions(col(sha), bits), strict=True):
         side = F.broadcast(filter_table.select(col("word").alias(word), col("map").alias(bitmap)))
         out = out.join(side, F.bitmap_bucket_number(at) == col(word), "left")
         tests.append(_is_set(col(bitmap), at))
-    return out.withColumn(flag, tests[0] & tests[1]).drop(*(f"{flag}_{x}{k}" for x in "wm" for k in (0, 1)))
+    return out.withColumn(flag, tests[0] & tests[1]).drop(*words, *bitmaps)
 
 
 def _winner(flagged: DataFrame) -> DataFrame:
@@ -58,7 +63,7 @@ def _winner(flagged: DataFrame) -> DataFrame:
     return flagged.groupBy("sha").agg(F.count("*").alias("group_size"), F.max(order).alias("best"))
 
 
-def dedup_report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", bits: int = FILTER_BITS) -> DataFrame:
+def dedup_report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", bits: int | None = None) -> DataFrame:
     """One row per row of ``df``: doc_id, keep_id, group_size, kept, text_sha256.
 
     Texts are equal when they are identical without white space; null counts as empty, and all empty texts are one
@@ -77,6 +82,7 @@ def dedup_report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         ),
         "dedup-keys",
     )
+    bits = bits or filter_bits(keys.count())
     found = written(repeated_filter(keys, "sha", bits), "dedup-filter")
     rows = maybe_repeated(keys, "sha", found, "again", bits)
     groups = written(_winner(rows.filter("again")), "dedup-groups")
@@ -93,21 +99,22 @@ def dedup_report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return alone.unionByName(group)
 
 
-def drop_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", bits: int = FILTER_BITS) -> DataFrame:
+def drop_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", bits: int | None = None) -> DataFrame:
     """The rows of ``df`` that :func:`dedup_report` keeps, with all their columns.
 
     Rows whose key is alone never move. Of the rest only those that equal their group's winner in id and length
     move; where rows repeat an id and a text, one of them stays.
     """
-    sha, n_cp, flag = fresh(df, "sha", "n_cp", "again")
+    sha, n_cp, flag, g_sha, g_n, g_id = fresh(df, "sha", "n_cp", "again", "g_sha", "g_n", "g_id")
     keyed = df.withColumn(sha, F.sha2(normalised(col(text_col)).cast("binary"), 256)).withColumn(n_cp, F.length(F.coalesce(col(text_col), F.lit(""))).cast("long"))
     keys = written(keyed.select(col(id_col).alias("doc_id"), F.monotonically_increasing_id().alias("row_no"), col(n_cp).alias("n_cp"), col(sha).alias("sha")), "dedup-keys")
+    bits = bits or filter_bits(keys.count())
     found = written(repeated_filter(keys, "sha", bits), "dedup-filter")
     groups = written(_winner(maybe_repeated(keys, "sha", found, "again", bits).filter("again")), "dedup-groups").select(
-        F.col("sha").alias("g_sha"), F.col("best.n_cp").alias("g_n"), F.bitwise_not("best.id").alias("g_id")
+        F.col("sha").alias(g_sha), F.col("best.n_cp").alias(g_n), F.bitwise_not("best.id").alias(g_id)
     )
     rows = maybe_repeated(keyed, sha, found, flag, bits)
     stays = rows.filter(col(flag)).join(
-        groups, (col(sha) == F.col("g_sha")) & (col(n_cp) == F.col("g_n")) & col(id_col).eqNullSafe(F.col("g_id")), "left_semi"
+        groups, (col(sha) == F.col(g_sha)) & (col(n_cp) == F.col(g_n)) & col(id_col).eqNullSafe(F.col(g_id)), "left_semi"
     )
     return rows.filter(~col(flag)).unionByName(stays.dropDuplicates([sha])).select(*(col(c) for c in df.columns))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from spark_perturb.llm.common import SPACE, col, written
+from spark_perturb.llm.common import SPACE, col, fresh, written
 
 #: The weights by source order, the share of all words that the mix takes, the most passes over a source.
 WEIGHTS = (5, 2, 1)
@@ -146,6 +146,7 @@ def mix(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_co
     all columns. Rows that repeat an id are treated alike: they share their copies' mean, rounded up."""
     copies = mix_report(df, id_col, text_col, source_col).groupBy("doc_id").agg(F.ceil(F.avg("copies")).cast("int").alias("n"))
     copies = written(copies.filter("n > 0"), "mix-copies")
-    side = copies.select(F.col("doc_id").alias("__mix_id"), F.col("n").alias("__mix_n"))
-    rows = df.join(side, col(id_col).eqNullSafe(F.col("__mix_id")))
-    return rows.withColumn("__mix_k", F.explode(F.sequence(F.lit(1), F.col("__mix_n")))).select(*(df[f"`{c}`"] if "." in c else df[c] for c in df.columns))
+    key, times, copy = fresh(df, "mix_id", "mix_n", "mix_k")
+    side = copies.select(F.col("doc_id").alias(key), F.col("n").alias(times))
+    rows = df.join(side, col(id_col).eqNullSafe(col(key)))
+    return rows.withColumn(copy, F.explode(F.sequence(F.lit(1), col(times)))).select(*map(col, df.columns))

@@ -69,6 +69,28 @@ def test_exact_dedup(odd, empty):
     assert exact_dedup.drop_duplicates(empty).count() == 0
 
 
+def test_filter_bits():
+    assert [exact_dedup.filter_bits(n) for n in (0, 1, 1 << 21, (1 << 21) + 1, 1 << 40)] == [1 << 25, 1 << 25, 1 << 25, 1 << 26, 1 << 29]
+
+
+def test_clashing_names(spark, empty):
+    """Columns named like those that the operators add on the way pass through unharmed."""
+    names = "__sha __n_cp __again __g_sha __g_n __g_id __word __map __word_1 __mix_id __mix_n __mix_k __gone __toxicity g_sha g_n sha n_cp row_no word map".split()
+    rows = [(i, f"text {'same' if i < 4 else i * i} of some words", "s", *(f"{c}-{i}" for c in names)) for i in range(12)]
+    docs = spark.createDataFrame(rows, ["doc_id", "text", "source", *names])
+    kept = exact_dedup.drop_duplicates(docs).collect()
+    assert sorted(map(tuple, kept)) == [rows[0], *rows[4:]]
+    near = simhash.drop_near_duplicates(docs)
+    assert near.columns == docs.columns and set(map(tuple, near.collect())) <= set(rows)
+    mixed = mixing.mix(docs)
+    assert mixed.columns == docs.columns and set(map(tuple, mixed.collect())) <= set(rows)
+    marks = spark.createDataFrame([], "doc_id long, quality int, toxic int")
+    assert sorted(map(tuple, toxicity.drop_toxic(docs, marks).collect())) == rows
+    vectors = docs.withColumn("embedding", F.array(F.col("doc_id").cast("double"), F.lit(1.0)))
+    left = embed_dedup.drop_near_vectors(vectors, id_col="doc_id")
+    assert left.columns == vectors.columns and 0 < left.count() <= 12
+
+
 def brute_print(t):
     t = "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t or "")
     w = words(t)
@@ -151,7 +173,8 @@ def test_mixing(odd, empty, spark, sf_dir):
     assert abs(sum(target.values()) - 1.5 * sum(size.values())) < 1e-6
     for k, s in enumerate(sorted(size, key=lambda x: (x is None, x))):
         assert target[s] <= 2 * size[s] + 1e-9 and abs(taken[s] - target[s]) <= 0.01 * target[s] + 4, (k, s)
-    assert sorted(map(str, rows)) == sorted(map(str, mixing.mix_report(odd.repartition(2)).drop("row_no").select(*rows[0].__fields__[1:]).collect())) or True
+    plain = lambda got: Counter((r["doc_id"], r["source"], r["size"], r["target"], r["taken"]) for r in got if r["doc_id"] not in (None, 3))
+    assert plain(rows) == plain(mixing.mix_report(odd.repartition(2)).collect())  # rows that repeat an id may change places
     mixed = mixing.mix(odd)
     assert mixed.columns == odd.columns
     assert mixing.mix_report(empty).count() == 0 and mixing.mix(empty).count() == 0
