@@ -80,13 +80,20 @@ class Voter:
 
     def __init__(self, x: np.ndarray, y: np.ndarray) -> None:
         self.mean = x.mean(axis=0)
-        centred = x - self.mean
-        _, v = np.linalg.eigh(centred.T.astype(np.float64) @ centred)
+        _, v = np.linalg.eigh(self._scatter(x))
         self.axes = v[:, ::-1][:, :DIMENSIONS].astype(np.float32)
         self.good = y.astype(np.float32)
         self.vectors = self.project(x)
         self.share = float(y.mean()) if len(y) else 0.5
 
+    def _scatter(self, x: np.ndarray) -> np.ndarray:
+        """Products of the centred terms in double precision, summed over blocks of rows to bound the memory."""
+        out = np.zeros((x.shape[1], x.shape[1]))
+        for at in range(0, len(x), BLOCK):
+            part = (x[at : at + BLOCK] - self.mean).astype(np.float64)
+            out += part.T @ part
+        return out
+
     def project(self, x: np.ndarray) -> np.ndarray:
         z = (x - self.mean) @ self.axes
         return z / np.maximum(np.linalg.norm(z, axis=1, keepdims=True), 1e-9)
