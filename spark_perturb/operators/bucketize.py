@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from spark_perturb.functions.digest import uniform
 from spark_perturb.operators.estimate import spread_sets
-from spark_perturb.operators.publish import collect_histogram, histogram, ranked
+from spark_perturb.operators.publish import collect_histogram, histogram, ranked, small
 from spark_perturb.plans.search import SplitPlan, carve_blocks, suppression_cap
 
 
@@ -35,7 +35,7 @@ def bucketize(rows: DataFrame, diversity: int, key: str, method: str = "bucketed
     blocks = carve_blocks(hist, diversity)
     plan = SplitPlan([], blocks, list(range(len(blocks))), [[k] for k in range(len(blocks))], set(hist), 0, 1, 0)
     table = [(c, b, lo, hi, int(len(blocks[b]) == diversity and len(set(blocks[b].values())) == 1)) for c, b, _, lo, hi in plan.quotas()]
-    q = F.broadcast(rows.sparkSession.createDataFrame(table, "q_code int, block long, lo long, hi long, level int"))
+    q = small(rows.sparkSession.createDataFrame(table, "q_code int, block long, lo long, hi long, level int"), len(table))
     r = ranked(rows, key, method)
     placed = r.join(q, (F.col("code") == F.col("q_code")) & (F.col("rank") >= F.col("lo")) & (F.col("rank") < F.col("hi")))
     bucket = F.col("block") * (1 << 40) + F.when(F.col("level") == 1, F.col("rank") - F.col("lo")).otherwise(0)

@@ -152,21 +152,24 @@ def reaudit(plan_rows: DataFrame, post_cap: float) -> None:
 # ---- randomization --------------------------------------------------------------------------------------------------
 
 
-def randomized(code: Column, keep: Column, domain: Column, key: str, row_key: Column, rng: str = "md5", draws: int = 2) -> Column:
+def randomized(code: Column, keep: Column, domain: Column | range, key: str, row_key: Column, rng: str = "md5", draws: int = 2) -> Column:
     """The published value: ``code`` with probability ``keep``, else a uniform value of ``domain``, possibly the same.
 
-    With one draw, the part of it above ``keep`` is stretched over the domain: the same law from one digest."""
+    A domain of consecutive values is a range and needs no array. With one draw, the part of it above ``keep`` is stretched over the domain: the same law from one digest."""
     u = uniform(key, "coin", row_key, rng)
     v = uniform(key, "value", row_key, rng) if draws == 2 else (u - keep) / (1 - keep)
-    at = F.least(F.floor(v * F.size(domain)).cast("int"), F.size(domain) - 1) + 1
-    return F.when(u < keep, code).otherwise(F.element_at(domain, at))
+    m = F.lit(len(domain)) if isinstance(domain, range) else F.size(domain)
+    at = F.least(F.floor(v * m).cast("int"), m - 1)
+    return F.when(u < keep, code).otherwise(at + domain.start if isinstance(domain, range) else F.element_at(domain, at + 1))
 
 
 def randomize_whole(rows: DataFrame, domain: list[int], keep: float, key: str, rng: str = "md5", draws: int = 2) -> DataFrame:
     """``rows`` without the secret, with ``y``: randomized over the whole domain. A projection; nothing moves."""
     if keep >= 1:
         return rows.withColumn("y", F.col("code")).drop("code")
-    y = randomized(F.col("code"), F.lit(float(keep)), F.array(*map(F.lit, domain)), key, F.col("row_key"), rng, draws)
+    dense = bool(domain) and domain == list(range(domain[0], domain[0] + len(domain)))
+    values = range(domain[0], domain[-1] + 1) if dense else F.array(*map(F.lit, domain))
+    y = randomized(F.col("code"), F.lit(float(keep)), values, key, F.col("row_key"), rng, draws)
     return rows.withColumn("y", y).drop("code")
 
 

@@ -12,8 +12,15 @@ from spark_perturb.plans.search import SplitPlan, SubTable
 PLAN = "sub_id int, n long, m int, attained double, amp double, keep double, swap double, domain array<int>, counts map<int,long>"
 
 
+#: Domain values that all sub-tables of a plan may have together, as plans are broadcast: 80 MB.
+MAX_PLAN_VALUES = 20_000_000
+
+
 def plan_table(spark: SparkSession, plan: SplitPlan) -> DataFrame:
-    """One row per sub-table; amp is null where it is infinite."""
+    """One row per sub-table; amp is null where it is infinite. Fails for a plan too large to be broadcast."""
+    values = sum(len(s.counts) for s in plan.subs)
+    if values > MAX_PLAN_VALUES:
+        raise ValueError(f"{values} domain values, over {MAX_PLAN_VALUES}: fit a plan per stratum of the domain instead")
     rows = [(s.sub_id, s.n, len(s.counts), s.attained, None if math.isinf(s.amp) else s.amp, s.keep, s.swap, s.domain, dict(s.counts)) for s in plan.subs]
     return spark.createDataFrame(rows, PLAN)
 

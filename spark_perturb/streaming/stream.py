@@ -13,9 +13,9 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from spark_perturb.functions import params
-from spark_perturb.operators.publish import SplitPublisher, bernoulli_assign, randomize_split
+from spark_perturb.operators.publish import SplitPublisher, bernoulli_assign, randomize_split, small
 from spark_perturb.plans.search import SplitPlan
-from spark_perturb.sources.plans import plan_table
+from spark_perturb.sources.plans import load_plan, plan_table, save_plan, sub_tables
 
 
 def read_events(spark: SparkSession, path: str, schema: str | None = None, files_per_trigger: int = 1) -> DataFrame:
@@ -25,15 +25,24 @@ def read_events(spark: SparkSession, path: str, schema: str | None = None, files
 
 
 def assign(stream: DataFrame, plan: SplitPlan, key: str) -> DataFrame:
-    """``stream`` with sub_id drawn per row; stateless, the plan is broadcast."""
-    return stream.withColumn("sub_id", F.lit(0)) if len(plan.subs) == 1 else bernoulli_assign(stream, plan, key)
+    """``stream`` with sub_id drawn per row; stateless, the plan is broadcast. A value that no sub-table holds must not
+    be published as it is, so its rows are left out, of a plan with one sub-table too."""
+    return bernoulli_assign(stream, plan, key)
 
 
 def randomize(stream: DataFrame, plan: SplitPlan, key: str, rng: str = "md5") -> DataFrame:
-    """Published rows of a stream of (row_key, code, …)."""
+    """Published rows of a stream of (row_key, code, …). Rows with a value that the plan has not seen have no sub-table
+    and are not published; :func:`unseen` has them."""
     return randomize_split(assign(stream, plan, key), plan_table(stream.sparkSession, plan), key, rng)
 
 
+def unseen(rows: DataFrame, plan: SplitPlan) -> DataFrame:
+    """The rows whose value is in no sub-table of the plan: what :func:`randomize` leaves out."""
+    codes = sorted({c for s in plan.subs for c in s.counts})
+    side = small(rows.sparkSession.createDataFrame([(c,) for c in codes], "known int"), len(codes))
+    return rows.join(side, F.col("code") == F.col("known"), "left_anti")
+
+
 def _grain(ts: str, window: str | None, slide: str | None, session: str | None) -> Column:
     if session:
         return F.session_window(ts, session).alias("window")
@@ -84,18 +93,23 @@ def drift(counts: DataFrame, protected: list[int], post_cap: float) -> DataFrame
     return g.select("sub_id", "n", share.alias("share"), (share >= post_cap).alias("alarm"))
 
 
-def publish_batches(stream: DataFrame, bind: Callable[[DataFrame], DataFrame], caps: tuple[float, float], key: str, path: str, checkpoint: str):
-    """Fits on each micro-batch and publishes the next with that plan, under a key of its own; the first is held back."""
-    held: dict[str, SplitPublisher] = {}
+def publish_batches(stream: DataFrame, bind: Callable[[DataFrame], DataFrame], caps: tuple[float, float], key: str, path: str, checkpoint: str, plans: str | None = None):
+    """Fits on each micro-batch and publishes the next with that plan, under a key of its own; the first is held back.
+
+    Plans are private tables under ``plans`` (beside the checkpoint by default), one for each batch, and each batch has
+    a folder of its own under ``path``; a batch that runs again after a failure replaces what it wrote, and a restarted
+    stream goes on with the plan it had. Rows with values new to the plan stay with the publisher, under ``plans``."""
+    plans = plans or f"{checkpoint.rstrip('/')}-plans"
 
     def batch(df: DataFrame, epoch: int) -> None:
         rows = bind(df)
-        if "plan" in held:
-            p = held["plan"]
-            randomize(rows, p.plan, f"{key}-{epoch}").withColumn("epoch", F.lit(epoch)).write.mode("append").parquet(path)
+        if epoch:
+            subs = sub_tables(load_plan(df.sparkSession, f"{plans}/{epoch - 1}"))
+            plan = SplitPlan(subs, [], [], [], set(), *caps, 0.0)
+            unseen(rows, plan).write.mode("overwrite").parquet(f"{plans}/unseen/epoch={epoch}")
+            randomize(rows, plan, f"{key}-{epoch}").write.mode("overwrite").parquet(f"{path}/epoch={epoch}")
         p = SplitPublisher(*caps)
-        p.fit(rows)
-        held["plan"] = p
+        save_plan(plan_table(df.sparkSession, p.fit(rows)), f"{plans}/{epoch}")
 
     return stream.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

@@ -95,6 +95,21 @@ def test_one_and_two_draws_have_one_law(spark):
         assert abs(share - (0.4 + 0.6 / 4)) < 4 * math.sqrt(0.25 / 40000)
 
 
+def test_dense_and_listed_domains_agree(spark):
+    rows = spark.range(3000).select(F.col("id").cast("string").alias("row_key"), (F.col("id") % 9).cast("int").alias("code"))
+    dense = publish.randomize_whole(rows, list(range(9)), 0.3, "k")
+    listed = rows.withColumn("y", publish.randomized(F.col("code"), F.lit(0.3), F.array(*map(F.lit, range(9))), "k", F.col("row_key"))).drop("code")
+    assert dense.schema["y"].dataType == listed.schema["y"].dataType and dense.exceptAll(listed).count() == 0
+    gaps = publish.randomize_whole(rows, [0, 2, 8], 0.0, "k")
+    assert {r["y"] for r in gaps.select("y").distinct().collect()} == {0, 2, 8}
+
+
+def test_plan_too_large_to_broadcast(spark, release, monkeypatch):
+    monkeypatch.setattr(sp, "MAX_PLAN_VALUES", 10)
+    with pytest.raises(ValueError, match="stratum"):
+        sp.plan_table(spark, release[1].plan)
+
+
 def test_buckets(spark):
     rows = ex.secret_rows(spark, "/root/testdata/sf0.01", "price50")
     public, counts = bucketize.bucketize(rows, 6, "k")

@@ -64,3 +64,23 @@ def test_fit_then_publish_batches(spark, sf_dir, tmp_path):
     stream.publish_batches(s, bound, (1 / 13, 1 / 2), "k", str(tmp_path / "out"), str(tmp_path / "cp")).awaitTermination()
     out = spark.read.parquet(str(tmp_path / "out"))
     assert 0 < out.count() < 1000 and out.select("epoch").distinct().count() == 3
+
+
+def test_restart_goes_on_with_the_last_plan(spark, sf_dir, tmp_path):
+    s = source(spark, sf_dir, tmp_path)
+    whole = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp_ntz"))
+    args = (bound, (1 / 13, 1 / 2), "k", str(tmp_path / "out"), str(tmp_path / "cp"))
+    stream.publish_batches(s, *args).awaitTermination()
+    before = {tuple(r) for r in spark.read.parquet(str(tmp_path / "out")).select("row_key", "sub_id", "y").collect()}
+    whole.withColumn("event_id", F.col("event_id") + 100000).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    for p in (tmp_path / "cp" / "commits").glob("*3*"):  # as if lost between the batch's output and its commit
+        p.unlink()
+    stream.publish_batches(stream.read_events(spark, str(tmp_path / "in")), *args).awaitTermination()
+    out = spark.read.parquet(str(tmp_path / "out"))
+    after = {tuple(r) for r in out.select("row_key", "sub_id", "y").collect()}
+    assert before < after and len(after) == out.count()
+    seen = {r["row_key"] for r in whole.join(out, F.col("row_key") == F.col("event_id").cast("string")).select("row_key").collect()}
+    held = {r["row_key"] for r in spark.read.parquet(str(tmp_path / "cp-plans" / "unseen")).select("row_key").collect()}
+    new = {str(r["event_id"] + 100000) for r in whole.collect()}
+    keys = {k for k, _, _ in after}
+    assert not keys & held and keys | held >= new and len(new) == 1000 and 700 < len(seen) <= 750
