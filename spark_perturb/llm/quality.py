@@ -14,7 +14,8 @@ from spark_perturb.llm.common import col, remainder
 
 #: Bound of the labelled sample: the rows with the least hash of their id, per class.
 GOOD_ROWS, BAD_ROWS = 3000, 3000
-DIMENSIONS = 48
+#: Latent dimensions; further ones that the search for them carries along, and its rounds.
+DIMENSIONS, SPARE, ROUNDS = 48, 48, 12
 NEIGHBOURS = 25
 SHARPNESS = 12.0
 THRESHOLD = 0.3
@@ -79,20 +80,26 @@ class Voter:
     """Labelled vectors in the latent space, and the vote of the nearest of them."""
 
     def __init__(self, x: np.ndarray, y: np.ndarray) -> None:
-        self.mean = x.mean(axis=0)
-        _, v = np.linalg.eigh(self._scatter(x))
-        self.axes = v[:, ::-1][:, :DIMENSIONS].astype(np.float32)
+        self.mean = x.mean(axis=0, dtype=np.float64).astype(np.float32)
+        self.axes = self._leading_axes(x)
         self.good = y.astype(np.float32)
-        self.vectors = self.project(x)
+        self.vectors = np.concatenate([self.project(x[at : at + BLOCK].astype(np.float32)) for at in range(0, len(x), BLOCK)])
         self.share = float(y.mean()) if len(y) else 0.5
 
-    def _scatter(self, x: np.ndarray) -> np.ndarray:
-        """Products of the centred terms in double precision, summed over blocks of rows to bound the memory."""
-        out = np.zeros((x.shape[1], x.shape[1]))
-        for at in range(0, len(x), BLOCK):
-            part = (x[at : at + BLOCK] - self.mean).astype(np.float64)
-            out += part.T @ part
-        return out
+    def _leading_axes(self, x: np.ndarray) -> np.ndarray:
+        """The axes of the greatest variance by subspace iteration from a fixed start, in double precision over blocks
+        of rows: what it holds are thin matrices, never one of all pairs of terms."""
+        width = min(DIMENSIONS + SPARE, x.shape[1])
+        q, _ = np.linalg.qr(np.random.default_rng(0).standard_normal((x.shape[1], width)))
+        for _ in range(ROUNDS):
+            z = np.zeros_like(q)
+            for at in range(0, len(x), BLOCK):
+                part = x[at : at + BLOCK].astype(np.float64) - self.mean
+                z += part.T @ (part @ q)
+            last, inner = q, q.T @ z
+            q, _ = np.linalg.qr(z)
+        _, v = np.linalg.eigh((inner + inner.T) / 2)
+        return (last @ v[:, ::-1])[:, :DIMENSIONS].astype(np.float32)
 
     def project(self, x: np.ndarray) -> np.ndarray:
         z = (x - self.mean) @ self.axes
@@ -129,8 +136,11 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     got = rows.mapInArrow(batches, "id long, quality int, x binary").toArrow().sort_by([("id", "ascending"), ("x", "ascending")])
     if not got.num_rows:
         return Voter(np.zeros((1, FEATURES), np.float32), np.ones(1))
-    x = np.stack([np.frombuffer(r, np.float16) for r in got.column("x").to_pylist()]).astype(np.float32)
-    return Voter(x, got.column("quality").to_numpy())
+    x, y = np.empty((got.num_rows, FEATURES), np.float16), got.column("quality").to_numpy()
+    for k, r in enumerate(got.column("x")):
+        x[k] = np.frombuffer(r.as_buffer(), np.float16)
+    del got
+    return Voter(x, y)
 
 
 def scores(df: DataFrame, voter: Voter, text_col: str = "text", score_col: str = "score") -> DataFrame:
