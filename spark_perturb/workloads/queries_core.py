@@ -23,11 +23,11 @@ QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
 
 
-def query(sql: str | None = None):
+def query(sql: str | None = None, key: str | None = None):
     def add(f):
-        QUERIES[f.__name__] = f
+        QUERIES[key or f.__name__] = f
         if sql is not None:
-            ORACLE_SQL[f.__name__] = sql
+            ORACLE_SQL[key or f.__name__] = sql
         return f
 
     return add
@@ -429,7 +429,7 @@ def publish_degenerate(spark, d):
     return p.publish(rows)[0].select("row_key", "y", "sub_id")
 
 
-@query()
+@query(key="strata_plans")
 def strata_split_plans(spark, d):
     rows = ex.secret_rows(spark, d, "price50")
     hist = rows.groupBy("l_returnflag", "code").agg(F.count("*").alias("freq"))
@@ -491,7 +491,8 @@ def baseline_compound_keep(spark, d):
     f"WITH t AS {values_sql(_PLACED, 'block, code, cnt')}, rows AS (SELECT row_number() OVER (ORDER BY code) - 1 AS row_id, code FROM (SELECT code, unnest(range(0, sum(cnt)::BIGINT)) AS k FROM t GROUP BY code)), "
     f"ranked AS (SELECT row_id, code, row_number() OVER (PARTITION BY code ORDER BY {uniform_sql(KEY, 'place', 'row_id')}, row_id::VARCHAR) - 1 AS rank FROM rows), "
     f"q AS (SELECT code, array[0, 2, 1, 3, 4][block + 1] AS b, cnt, coalesce(sum(cnt) OVER (PARTITION BY code ORDER BY array[0, 2, 1, 3, 4][block + 1] ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS lo FROM t) "
-    "SELECT row_id, r.code, (q.b * 1099511627776 + r.rank - q.lo)::BIGINT AS bucket FROM ranked r JOIN q ON r.code = q.code AND rank >= lo AND rank < lo + cnt"
+    "SELECT row_id, r.code, (q.b * 1099511627776 + r.rank - q.lo)::BIGINT AS bucket FROM ranked r JOIN q ON r.code = q.code AND rank >= lo AND rank < lo + cnt",
+    key="bucketize",
 )
 def bucketize_rows(spark, d):
     """Buckets of the worked example at diversity 3."""
