@@ -312,6 +312,18 @@ def test_quality(odd, empty, labels, spark):
     assert held.filter("predicted = quality").count() >= 0.95 * held.count()
 
 
+def test_latent_axes():
+    """Subspace iteration spans what an exact eigensolver finds; fewer rows than dimensions, or none but zeros, do no harm."""
+    rng = np.random.default_rng(2)
+    x = (rng.normal(size=(700, 300)) * np.geomspace(5, 0.05, 300)).astype(np.float16)
+    voter = quality.Voter(x, rng.integers(0, 2, 700))
+    centred = x.astype(np.float64) - x.mean(axis=0, dtype=np.float64)
+    exact = np.linalg.eigh(centred.T @ centred)[1][:, ::-1][:, : quality.DIMENSIONS]
+    assert np.linalg.svd(exact.T @ voter.axes, compute_uv=False).min() > 0.999
+    for few in (x[:3], np.zeros((1, 300), np.float32)):
+        assert np.isfinite(quality.Voter(few, np.ones(len(few))).vectors).all()
+
+
 def test_embeddings(spark):
     rng = np.random.default_rng(4)
     centres = rng.normal(size=(30, 16))
