@@ -20,24 +20,33 @@ _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 _CHUNK = 1 << 16
 
 
+def split_words(text: bytes | None) -> list[bytes]:
+    """The words of a UTF-8 text, A-Z in lower case: runs of bytes other than ASCII white space."""
+    return text.translate(_LOWER).split() if text else []
+
+
+def shingle_hashes(words: list[bytes], width: int, seed: int = 42) -> list[int]:
+    """The XXH64 of each run of ``width`` words; ``width`` words or fewer make one shingle."""
+    joined = b" ".join(words)
+    digest = xxhash.xxh64_intdigest
+    if len(words) <= width:
+        return [digest(joined, seed)]
+    sizes = np.fromiter(map(len, words), np.int64, len(words))
+    stop = np.cumsum(sizes + 1) - 1
+    start = stop - sizes
+    return [digest(joined[s:e], seed) for s, e in zip(start[: len(words) - width + 1].tolist(), stop[width - 1 :].tolist(), strict=True)]
+
+
 def fingerprint(text: bytes | None, width: int = 3, seed: int = 42) -> int:
     """The 64-bit SimHash of a UTF-8 text: a bit is 1 if over half of the shingles' XXH64 have it set.
 
     Lower-cases A-Z only; words are runs of bytes other than ASCII white space; fewer than ``width`` words make one
     shingle; no words (null, empty, blank) give 0.
     """
-    words = text.translate(_LOWER).split() if text else []
+    words = split_words(text)
     if not words:
         return 0
-    joined = b" ".join(words)
-    digest = xxhash.xxh64_intdigest
-    if len(words) <= width:
-        hashes = [digest(joined, seed)]
-    else:
-        sizes = np.fromiter(map(len, words), np.int64, len(words))
-        stop = np.cumsum(sizes + 1) - 1
-        start = stop - sizes
-        hashes = [digest(joined[s:e], seed) for s, e in zip(start[: len(words) - width + 1].tolist(), stop[width - 1 :].tolist(), strict=True)]
+    hashes = shingle_hashes(words, width, seed)
     set_in = np.zeros(64, np.int64)
     for at in range(0, len(hashes), _CHUNK):
         part = np.array(hashes[at : at + _CHUNK], dtype="<u8")

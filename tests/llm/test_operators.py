@@ -131,6 +131,49 @@ def test_simhash(odd, empty):
     assert simhash.simhash_report(empty).count() == 0
 
 
+def test_near_copies(odd, empty, spark, monkeypatch):
+    import corpus_pipeline as cp
+    from spark_perturb.llm import near_copies
+
+    def shingles(t):
+        w = words("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t or ""))
+        return {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))}
+
+    def near(x, y):
+        return 5 * len(x & y) >= 4 * len(x | y)
+
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choice("abcdefg") for _ in range(4))
+    passage, texts = " ".join(word() for _ in range(30)), []
+    for k in range(25):
+        base = [word() for _ in range(rng.randint(20, 200))] + (passage.split() if k % 2 else [])
+        for _ in range(40 if k == 7 else rng.choice([1, 2, 3, 6])):  # up to one changed word in fifty
+            w = list(base)
+            for at in rng.sample(range(len(w)), rng.randint(0, max(1, len(w) // 50))):
+                w[at] = word()
+            texts.append(" ".join(w).upper() if rng.random() < 0.3 else "\n".join(w))
+    rng.shuffle(texts)
+    rows = list(enumerate(texts))
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3).cache()
+    sets = {i: shingles(t) for i, t in rows}
+    comp = components(sorted(sets), lambda a, b: near(sets[a], sets[b]))
+    pairs = [(a, b) for a in sets for b in sets if a < b and near(sets[a], sets[b])]
+    far = [p for p in pairs if (brute_print(texts[p[0]]) ^ brute_print(texts[p[1]])).bit_count() > simhash.RADIUS]
+    assert len(far) > 50  # what fingerprints within three bits do not join
+    for most, sampled in ((near_copies.ALL_PAIRS, 1), (2, 32)):
+        monkeypatch.setattr(near_copies, "ALL_PAIRS", most)
+        monkeypatch.setattr(near_copies, "SAMPLED", sampled)
+        kept = {r["doc_id"] for r in cp.drop_near_copies(spark, docs, "").collect()}
+        assert not [p for p in pairs if kept.issuperset(p)]
+        assert all(comp[i] in kept for i in sets) and len(kept) < len(rows)
+    monkeypatch.undo()
+    kept = near_copies.drop_near_copies(odd)
+    assert kept.columns == odd.columns and kept.filter("doc_id is null").count() == odd.filter("doc_id is null").count()
+    sets = {r[0]: shingles(r[1]) for r in odd_rows() if r[0] is not None}
+    assert {r["doc_id"] for r in kept.collect()} - {None} == set(components(sorted(sets), lambda a, b: near(sets[a], sets[b])).values())
+    assert near_copies.drop_near_copies(empty).count() == 0
+
+
 def test_trees_find_all_links():
     rng = random.Random(3)
     values = {rng.getrandbits(64) for _ in range(60)}
