@@ -39,7 +39,7 @@ def bare(word: str) -> str:
 
 def reach(term: str) -> int:
     """Edits allowed for a term of this length."""
-    return 0 if len(term) < 5 else 1 if len(term) < 9 else 2
+    return 0 if len(term) < 4 else 1 if len(term) < 9 else 2
 
 
 class FuzzyLexicon:

@@ -324,6 +324,14 @@ def test_fuzzy_lexicon():
         assert (got and (got[1], lex.terms[got[0]])) == want
 
 
+def test_misspelled_short_term():
+    s = toxicity.Scorer(toxicity.Model(["scum"], {("scum", 0): 9.0}, -3.0))
+    for w in ("scumm", "scvm", "scm", "SCUM!"):
+        assert s.score(f"you are {w} now") >= toxicity.THRESHOLD > s.score(f"you are x{w}y now")
+    s = toxicity.Scorer(toxicity.Model(["scum"], {("scum", 0): 9.0, ("scum", 1): 0.0}, -3.0))
+    assert s.score("the sum is small") == s.score("")  # clean documents hold near misses
+
+
 def test_quotation_weighs_less():
     m = toxicity.Model(["idiot"], {("idiot", 0): 6.0}, -3.0)
     s = toxicity.Scorer(m)
