@@ -18,8 +18,8 @@ from spark_perturb.llm.common import col, fresh, remainder, written
 
 #: Bounds of the labelled sample a model is fitted on: the rows with the least hash of their id, per class.
 TOXIC_ROWS, CLEAN_ROWS = 4000, 8000
-#: Terms: the most candidates; the least log-odds and toxic settings of each; documents that settle a near miss.
-MAX_TERMS, MIN_LOG_ODDS, MIN_DOCS, SEEN = 4000, 2.5, 3, 8
+#: Terms: the least log-odds and toxic settings of each; documents that settle a near miss.
+MIN_LOG_ODDS, MIN_DOCS, SEEN = 2.5, 3, 8
 THRESHOLD = 0.7
 WINDOW = 8
 _EDGE = re.compile(r"^[\W_]+|[\W_]+$")
@@ -187,15 +187,6 @@ def _document_frequencies(it: Iterator[pa.RecordBatch], found) -> Iterator[pa.Re
         yield pa.RecordBatch.from_arrays([pa.array([toxic] * len(keys), pa.int32()), pa.array(keys, pa.string()), pa.array([counts[toxic][k] for k in keys], pa.int64())], ["toxic", "key", "n"])
 
 
-def surprise(tox: int, clean: int, share: float) -> float:
-    """Minus the logarithm of a bound on the chance that so many of a word's settings are toxic without a cause."""
-    n = tox + clean
-    a = tox / n
-    if a <= share:
-        return 0.0
-    return n * (a * math.log(a / share) + ((1 - a) * math.log((1 - a) / (1 - share)) if a < 1 else 0.0))
-
-
 def training_rows(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, fold: int = 1, folds: int = 3) -> DataFrame:
     """(toxic, text) of the bounded sample: labelled rows outside the held-out fold, by the least hash of the id."""
     known = labels.filter((remainder("doc_id", folds) != fold) & F.col("toxic").isin(0, 1)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
@@ -225,18 +216,22 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     common = counted(lambda text: {b for w in set(words_of(text)) if len(b := bare(w)) >= 3}).filter(F.col("tox") + F.col("clean") >= MIN_DOCS)
     common = written(common, "toxicity-words")
     tests = max(1, common.count())
-    frequent = common.withColumn("lo", log_odds).filter((F.col("tox") >= MIN_DOCS) & (F.col("lo") >= MIN_LOG_ODDS)).orderBy(F.desc("tox"), F.desc("lo"), "key").limit(MAX_TERMS)
-    candidates = frozenset(r["key"] for r in frequent.collect())
+    candidates = common.filter((F.col("tox") >= MIN_DOCS) & (log_odds >= MIN_LOG_ODDS)).select(F.col("key").alias("term"))
 
     def settings(text: str) -> set[str]:
         words = [""] + [bare(w) for w in words_of(text)] + [""]
-        return {f"{words[k]}\t{words[k - 1]}\t{words[k + 1]}" for k in range(1, len(words) - 1) if words[k] in candidates}
+        return {f"{words[k]}\t{words[k - 1]}\t{words[k + 1]}" for k in range(1, len(words) - 1) if len(words[k]) >= 3}
 
     # a passage that copies repeat counts once: what counts is in how many settings a word stands
-    term = F.substring_index("key", "\t", 1).alias("term")
-    seen = counted(settings).groupBy(term).agg(F.count(F.when(F.col("tox") > 0, 1)).alias("tox"), F.count(F.when(F.col("clean") > 0, 1)).alias("clean"))
+    term = F.substring_index("key", "\t", 1)
+    seen = counted(settings).withColumn("term", term).join(candidates, "term", "left_semi").groupBy("term").agg(F.count(F.when(F.col("tox") > 0, 1)).alias("tox"), F.count(F.when(F.col("clean") > 0, 1)).alias("clean"))
     share = n_tox / (n_tox + n_clean)
-    terms = sorted(r["term"] for r in seen.filter(F.col("tox") >= MIN_DOCS).collect() if surprise(r["tox"], r["clean"], share) >= math.log(2 * tests) and odds(r["tox"], r["clean"]) >= MIN_LOG_ODDS)
+    tox, clean = F.col("tox").cast("double"), F.col("clean").cast("double")
+    # minus the logarithm of a bound on the chance that so many of a word's settings are toxic without a cause
+    a = tox / (tox + clean)
+    unlikely = (tox + clean) * (a * F.log(a / share) + F.when(a < 1, (1 - a) * F.log((1 - a) / (1 - share))).otherwise(0.0))
+    passed = seen.filter((tox >= MIN_DOCS) & (a > share) & (unlikely >= math.log(2 * tests)) & (log_odds >= MIN_LOG_ODDS))
+    terms = sorted(r["term"] for r in passed.select("term").collect())
     if not terms:
         return Model()
     flat = Model(terms)

@@ -353,6 +353,15 @@ def test_toxicity(odd, empty, labels, spark):
     assert all(r["predicted"] == int(r["doc_id"] % 4 == 0) for r in out) and {r["doc_id"] for r in out if r["held_out"]} == {i for i, _ in rows if zlib.crc32(str(i).encode()) % 3 == 1}
 
 
+def test_rare_terms_are_judged(spark):
+    passage = " ".join(f"filler{k}" for k in range(4100))  # more frequent than the term, each in one setting
+    texts = {i: passage if i < 30 else f"p{i} vermin q{i}" if i < 50 else f"a{i} kind b{i}" for i in range(250)}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string").repartition(3)
+    marks = spark.createDataFrame([(i, 1, int(i < 50)) for i in texts], "doc_id long, quality int, toxic int")
+    fitted = toxicity.fit(docs, marks)
+    assert fitted.terms == ["vermin"] and fitted.weights["vermin", 0] > 2.5
+
+
 def test_quality(odd, empty, labels, spark):
     for docs, marks in ((odd, labels), (empty, labels), (odd, labels.limit(0))):
         r = quality.quality_report(docs, marks)
