@@ -169,6 +169,57 @@ def merge_blocks(blocks: list[Histogram], order: list[int], protected: set[int],
     return runs[::-1], best[t], cells
 
 
+def split_bound(parts: list[Histogram], protected: set[int], post_cap: float, delta: float = 0.05) -> float:
+    """Size-weighted error bound of sub-tables of these counts; infinite if one is infeasible."""
+    total = sum(sum(p.values()) for p in parts)
+    return sum(n / total * run_error(n, len(p), max((f for c, f in p.items() if c in protected), default=0), post_cap, delta) for p in parts if (n := sum(p.values())))
+
+
+def pooled(blocks: list[Histogram], run: list[int]) -> Histogram:
+    counts: Histogram = {}
+    for b in run:
+        for c, f in blocks[b].items():
+            counts[c] = counts.get(c, 0) + f
+    return counts
+
+
+def exhaustive_cut(blocks: list[Histogram], order: list[int], protected: set[int], post_cap: float, delta: float = 0.05, most: int = 12) -> tuple[int, float] | None:
+    """(sub-tables, bound) of the best of all cuts of the order into runs; None beyond ``most`` blocks."""
+    t = len(order)
+    if not 0 < t <= most:
+        return None
+    best = (0, math.inf)
+    for mask in range(1 << (t - 1)):
+        at = [0, *(k + 1 for k in range(t - 1) if mask >> k & 1), t]
+        found = split_bound([pooled(blocks, order[a:b]) for a, b in zip(at, at[1:], strict=False)], protected, post_cap, delta)
+        if found < best[1]:
+            best = (len(at) - 1, found)
+    return best
+
+
+def exhaustive_partition(blocks: list[Histogram], protected: set[int], post_cap: float, delta: float = 0.05, most: int = 8) -> tuple[int, float] | None:
+    """(sub-tables, bound) of the best of all partitions of the blocks, in any order; None beyond ``most`` blocks."""
+    if not 0 < len(blocks) <= most:
+        return None
+    best = (0, math.inf)
+
+    def place(k: int, parts: list[list[int]]) -> None:
+        nonlocal best
+        if k == len(blocks):
+            found = split_bound([pooled(blocks, p) for p in parts], protected, post_cap, delta)
+            if found < best[1]:
+                best = (len(parts), found)
+            return
+        for p in parts:
+            p.append(k)
+            place(k + 1, parts)
+            p.pop()
+        place(k + 1, [*parts, [k]])
+
+    place(0, [])
+    return best
+
+
 @dataclass
 class SubTable:
     """A sub-table's parameters. amp is infinite and keep 1 where it holds no protected value."""

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import time
 from functools import reduce
 
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 from spark_perturb.functions.digest import uniform
 from spark_perturb.operators import bucketize, estimate, measure
 from spark_perturb.operators.publish import SplitPublisher, collect_histogram
-from spark_perturb.plans.search import plan_split, whole_plan
+from spark_perturb.plans.search import exhaustive_cut, exhaustive_partition, plan_split, split_bound, whole_plan
 from spark_perturb.sources.plans import plan_table
 from spark_perturb.sources.specs import SPECS, load, planted
 
@@ -107,15 +108,28 @@ def stats_by_size(spark: SparkSession, sf_dir: str, spec: str, prior_cap: float,
 
 
 def ablation_bounds(spark: SparkSession, sf_dir: str, spec: str, prior_cap: float, level: int) -> DataFrame:
-    """(variant, sub_tables, bound): what each phase is worth."""
-    hist = collect_histogram(secret_rows(spark, sf_dir, spec))
-    plans = {"full": plan_split(hist, prior_cap, 1 / level, DELTA), "whole": whole_plan(hist, prior_cap, 1 / level, DELTA)}
-    for name, kw in {"unordered": {"order": "none"}, "unreversed": {"order": "unreversed"}, "unmerged": {"merge": "none"}, "equal_runs": {"merge": f"equal:{len(plans['full'].subs)}"}}.items():
+    """(variant, sub_tables, bound): what each phase is worth. Both are null where a variant has no feasible split, and
+    for the exhaustive ones where the table has more blocks than they take (12 for cuts, 8 for set partitions)."""
+    rows = secret_rows(spark, sf_dir, spec)
+    hist, post_cap = collect_histogram(rows), 1 / level
+    full = plan_split(hist, prior_cap, post_cap, DELTA)
+    plans = {"full": (len(full.subs), full.bound)}
+    changed = {"unordered": {"order": "none"}, "unreversed": {"order": "unreversed"}, "unmerged": {"merge": "none"}, "equal_runs": {"merge": f"equal:{len(full.subs)}"}}
+    makers = {"whole": lambda: whole_plan(hist, prior_cap, post_cap, DELTA)} | {k: lambda kw=kw: plan_split(hist, prior_cap, post_cap, DELTA, **kw) for k, kw in changed.items()}
+    for name, make in makers.items():
         try:
-            plans[name] = plan_split(hist, prior_cap, 1 / level, DELTA, **kw)
+            plan = make()
+            plans[name] = (len(plan.subs), plan.bound)
         except ValueError:
-            continue
-    return spark.createDataFrame([(k, len(p.subs), p.bound) for k, p in plans.items()], "variant string, sub_tables int, bound double")
+            plans[name] = None
+    parts: dict[int, dict[int, int]] = {}
+    for r in bucketize.random_split(rows, len(full.subs), "ablation").groupBy("sub_id", "code").count().collect():
+        parts.setdefault(r["sub_id"], {})[r["code"]] = r["count"]
+    plans["random_rows"] = (len(parts), split_bound(list(parts.values()), full.protected, post_cap, DELTA))
+    plans["exhaustive_cut"] = exhaustive_cut(full.blocks, full.order, full.protected, post_cap, DELTA)
+    plans["exhaustive_partition"] = exhaustive_partition(full.blocks, full.protected, post_cap, DELTA)
+    out = [(k, *(p if p and math.isfinite(p[1]) else (None, None))) for k, p in plans.items()]
+    return spark.createDataFrame(out, "variant string, sub_tables int, bound double")
 
 
 def timed_publish(spark: SparkSession, sf_dir: str, spec: str, prior_cap: float, level: int, share: float = 1.0) -> dict[str, float]:

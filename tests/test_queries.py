@@ -162,3 +162,18 @@ def test_native_and_arrow_keep_agree(spark):
 
     g = spark.createDataFrame([(m, 5.0) for m in (2, 50, 15000)], "m int, amp double")
     assert all(r[0] == r[1] for r in g.select(keep_udf("m", "amp"), params.solve_keep(F.col("m"), F.col("amp"))).collect())
+
+
+def test_ablations_are_whole(spark, sf_dir, monkeypatch):
+    variants = {"full", "whole", "unordered", "unreversed", "unmerged", "equal_runs", "random_rows", "exhaustive_cut", "exhaustive_partition"}
+    got = {r["variant"]: r for r in entry.queries()["ablation_bounds"](spark, sf_dir).collect()}
+    assert set(got) == variants
+    hist = {c: f for c, f in enumerate((300, 290, 280, 100, 90, 80, 20, 20, 20))}
+    rows = spark.createDataFrame([(f"{c}-{k}", c) for c, f in hist.items() for k in range(f)], "row_key string, code int")
+    monkeypatch.setattr(ex, "secret_rows", lambda *_: rows)
+    full = search.plan_split(hist, 0.3, 0.5)
+    assert len(full.blocks) <= 8 and len(full.subs) > 1
+    got = {r["variant"]: r for r in ex.ablation_bounds(spark, sf_dir, "any", 0.3, 2).collect()}
+    assert set(got) == variants and got["exhaustive_cut"]["bound"] == pytest.approx(full.bound)
+    assert got["exhaustive_partition"]["bound"] < got["exhaustive_cut"]["bound"]
+    assert got["random_rows"]["bound"] is None or got["random_rows"]["bound"] > got["exhaustive_partition"]["bound"]
