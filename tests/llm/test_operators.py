@@ -4,6 +4,7 @@ empty tables, clashing columns."""
 import hashlib
 import random
 import re
+import uuid
 import zlib
 from collections import Counter
 
@@ -174,6 +175,50 @@ def test_near_copies(odd, empty, spark, monkeypatch):
     assert near_copies.drop_near_copies(empty).count() == 0
 
 
+def test_parity_maps_rule_out_no_near_pair():
+    from spark_perturb.llm import near_copies as nc
+
+    rng = np.random.default_rng(6)
+    ruled_out = far = 0
+    for _ in range(400):
+        n = int(rng.integers(1, 900))
+        x = np.unique(rng.integers(-(1 << 62), 1 << 62, n))
+        kept = rng.random(len(x)) < rng.choice([0.1, 0.5, 0.8, 0.9, 0.97])
+        y = np.unique(np.r_[x[kept], rng.integers(-(1 << 62), 1 << 62, int(rng.integers(0, n // 8 + 2)))])
+        ok = nc.may_be_near(nc.parity_map(x), nc.parity_map(y), len(x), len(y))
+        assert ok or not nc.is_near(x, y)
+        far += not nc.is_near(x, y)
+        ruled_out += not ok
+    assert ruled_out > 0.8 * far
+
+
+def test_group_larger_than_a_task_holds(spark, monkeypatch):
+    from spark_perturb.llm import near_copies as nc
+
+    monkeypatch.setattr(nc, "HELD", 8)
+    key, ident = np.zeros(500, np.int64), np.arange(500)
+    rows = spark.createDataFrame([(int(k), int(i), 10, 0) for k, i in zip(key, ident)] + [(9, 1, 10, 0), (9, 2, 10, 0)], "key long, id long, n int, at int").coalesce(1)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 50)
+    try:
+        got = nc.paired(rows, 4).collect()
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert {(r["a"], r["b"]) for r in got if r["a"] is not None} == {(0, i) for i in range(1, 500)} | {(1, 2)}
+    assert sorted(r["id"] for r in got if r["a"] is None) == list(range(1, 500))
+
+
+def test_listed_ids(spark):
+    from spark_perturb.llm import common
+
+    df = spark.createDataFrame([(i if i % 10 else None, f"t{i}", True) for i in range(60)], "doc_id long, word string, __listed boolean")
+    ids = spark.createDataFrame([(i,) for i in range(0, 60, 3)], "x long")
+    want = {i for i in range(0, 60, 3) if i % 10}
+    inside, outside = common.matching(df, "doc_id", ids), common.without(df, "doc_id", ids)
+    assert inside.columns == outside.columns == df.columns
+    assert {r["doc_id"] for r in inside.collect()} == want
+    assert sorted(str(r["doc_id"]) for r in outside.collect()) == sorted(str(i if i % 10 else None) for i in range(60) if i not in want)
+
+
 def test_trees_find_all_links():
     rng = random.Random(3)
     values = {rng.getrandbits(64) for _ in range(60)}
@@ -468,7 +513,7 @@ def test_pipeline(spark, odd, empty, sf_dir, tmp_path):
     def stages(docs, d):
         for k, (_, f) in enumerate(cp.STAGES):
             out = f(spark, docs, d)
-            path = str(tmp_path / f"{id(docs)}-{k}")
+            path = str(tmp_path / f"{uuid.uuid4().hex}-{k}")
             out.write.parquet(path)
             if k < len(cp.STAGES) - 1:
                 assert out.columns == docs.columns
