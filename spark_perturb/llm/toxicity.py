@@ -20,6 +20,8 @@ from spark_perturb.llm.common import col, fresh, remainder, written
 TOXIC_ROWS, CLEAN_ROWS = 4000, 8000
 #: Terms: the least log-odds and toxic settings of each; documents that settle a near miss.
 MIN_LOG_ODDS, MIN_DOCS, SEEN = 2.5, 3, 8
+#: Candidate terms up to which their list is broadcast; more are joined by an exchange.
+MOST_LISTED = 200_000
 THRESHOLD = 0.7
 WINDOW = 8
 _EDGE = re.compile(r"^[\W_]+|[\W_]+$")
@@ -29,6 +31,7 @@ REPORTING = frozenset("said says wrote writes called calls quote quoted word ter
 
 
 def words_of(text: str) -> list[str]:
+    """Lower-case words between white space."""
     return text.lower().split()
 
 
@@ -44,7 +47,10 @@ def reach(term: str) -> int:
 
 class FuzzyLexicon:
     """The Levenshtein automaton of a word run against a trie of terms, the other way round: one automaton accepts
-    all words within reach of any term. Its states are sets of (trie node, edits so far), made when first needed."""
+    all words within reach of any term. Its states are sets of (trie node, edits so far), made when first needed and
+    forgotten when there are too many."""
+
+    MOST_STATES = 100_000
 
     def __init__(self, terms: list[str]) -> None:
         self.terms = sorted(set(terms))
@@ -64,6 +70,9 @@ class FuzzyLexicon:
                 self.most[node] = max(self.most[node], reach(term))
             self.end[node] = k
         self.letters = frozenset("".join(self.terms))
+        self._forget()
+
+    def _forget(self) -> None:
         self.states: list[frozenset] = []
         self.numbers: dict[frozenset, int] = {}
         self.moves: list[dict[str, int]] = []
@@ -102,6 +111,8 @@ class FuzzyLexicon:
 
     def match(self, word: str) -> tuple[int, int] | None:
         """(term number, edits) of the nearest term within its reach, the first in order of ties."""
+        if len(self.states) > self.MOST_STATES:
+            self._forget()
         state, letters = self.start, self.letters
         for c in word:
             if c not in letters:
@@ -130,6 +141,8 @@ class Model:
 
 
 class Scorer:
+    """Scores texts with a model; remembers what it has found for a bounded number of words."""
+
     CACHE = 300_000
 
     def __init__(self, model: Model) -> None:
@@ -188,25 +201,30 @@ def _document_frequencies(it: Iterator[pa.RecordBatch], found) -> Iterator[pa.Re
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, fold: int = 1, folds: int = 3) -> DataFrame:
-    """(toxic, text) of the bounded sample: labelled rows outside the held-out fold, by the least hash of the id."""
+    """(toxic, text) of the bounded sample: labelled rows outside the held-out fold, by the least hash of the id. Of
+    documents that share an id the one with the least text counts, so the bound holds for rows as well."""
     known = labels.filter((remainder("doc_id", folds) != fold) & F.col("toxic").isin(0, 1)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     parts = [known.filter(F.col("toxic") == t).orderBy(F.xxhash64("doc_id"), "doc_id").limit(n) for t, n in ((1, TOXIC_ROWS), (0, CLEAN_ROWS))]
-    side = F.broadcast(parts[0].unionByName(parts[1]).select(F.col("doc_id").alias("__label_id"), "toxic"))
-    return docs.select(col(id_col).alias("__id"), col(text_col).alias("text")).join(side, F.col("__id") == F.col("__label_id")).select(F.col("toxic").cast("int").alias("toxic"), "text")
+    side = F.broadcast(parts[0].unionByName(parts[1]).select(F.col("doc_id").alias("__label_id"), F.col("toxic").cast("int").alias("toxic")))
+    rows = docs.select(col(id_col).alias("__id"), F.coalesce(col(text_col), F.lit("")).alias("text")).join(side, F.col("__id") == F.col("__label_id"))
+    return rows.groupBy("__id").agg(F.max("toxic").alias("toxic"), F.min("text").alias("text")).select("toxic", "text")
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Model:
     """Terms are words far more frequent among toxic documents; then every match at every number of edits gets its
     own log-odds, so a near miss that clean documents hold as well has no weight. Without rows of both classes the
     model finds nothing."""
-    rows = training_rows(docs, labels, id_col, text_col)
+    rows = written(training_rows(docs, labels, id_col, text_col), "toxicity-sample")
     sizes = {r["toxic"]: r["n"] for r in rows.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
     n_tox, n_clean = sizes.get(1, 0), sizes.get(0, 0)
     if not n_tox or not n_clean:
         return Model()
 
-    def counted(found) -> DataFrame:
+    def counted(found, among: DataFrame | None = None) -> DataFrame:
+        """(key, tox, clean): documents of either class that hold a key; ``among`` keeps keys that begin with its terms."""
         sums = rows.mapInArrow(lambda it: _document_frequencies(it, found), "toxic int, key string, n long")
+        if among is not None:
+            sums = sums.join(among, F.substring_index("key", "\t", 1) == F.col("term"), "left_semi")
         return sums.groupBy("key").agg(F.sum(F.when(F.col("toxic") == 1, F.col("n")).otherwise(0)).alias("tox"), F.sum(F.when(F.col("toxic") == 0, F.col("n")).otherwise(0)).alias("clean"))
 
     def odds(tox, clean):
@@ -224,7 +242,9 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
     # a passage that copies repeat counts once: what counts is in how many settings a word stands
     term = F.substring_index("key", "\t", 1)
-    seen = counted(settings).withColumn("term", term).join(candidates, "term", "left_semi").groupBy("term").agg(F.count(F.when(F.col("tox") > 0, 1)).alias("tox"), F.count(F.when(F.col("clean") > 0, 1)).alias("clean"))
+    # a candidate has three toxic documents of the bounded sample, and its word is short: such a list can be broadcast
+    listed = F.broadcast(candidates) if candidates.count() <= MOST_LISTED else candidates
+    seen = counted(settings, listed).withColumn("term", term).groupBy("term").agg(F.count(F.when(F.col("tox") > 0, 1)).alias("tox"), F.count(F.when(F.col("clean") > 0, 1)).alias("clean"))
     share = n_tox / (n_tox + n_clean)
     tox, clean = F.col("tox").cast("double"), F.col("clean").cast("double")
     # minus the logarithm of a bound on the chance that so many of a word's settings are toxic without a cause
@@ -258,9 +278,12 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
 
 def scores(df: DataFrame, model: Model, text_col: str = "text", score_col: str = "score") -> DataFrame:
-    """``df`` with its toxicity score (0 to 1). Null and empty texts get the score of a text without a match. Whole
+    """``df`` with its toxicity score (0 to 1); a column of that name is an error. Null and empty texts get the score of a text without a match. Whole
     texts are scored; rows are independent, so repeats, ties and extra columns change nothing."""
 
+    if score_col.lower() in map(str.lower, df.columns):
+        raise ValueError(f"there is a column {score_col} already")
+
     @F.pandas_udf("double")
     def scored(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         scorer = Scorer(model)
