@@ -73,6 +73,7 @@ def features(text: str | None) -> np.ndarray:
 
 
 def feature_matrix(texts) -> np.ndarray:
+    """A row of :func:`features` for each text."""
     return np.stack([features(t) for t in texts]) if len(texts) else np.zeros((0, FEATURES), np.float32)
 
 
@@ -120,11 +121,13 @@ class Voter:
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", fold: int = 0, folds: int = 5) -> Voter:
     """A voter from the labelled rows outside the held-out fold, a bounded sample of each class. Their feature rows
-    (6,000 at most) come to the driver, which finds the latent axes and keeps 48 numbers for each."""
+    (6,000 at most: of documents that share an id the one with the least text counts) come to the driver, which finds
+    the latent axes and keeps 48 numbers for each. Without labels there is one vector, labelled good."""
     known = labels.filter((remainder("doc_id", folds) != fold) & F.col("quality").isin(0, 1)).groupBy("doc_id").agg(F.min("quality").alias("quality"))
     parts = [known.filter(F.col("quality") == q).orderBy(F.xxhash64("doc_id"), "doc_id").limit(n) for q, n in ((1, GOOD_ROWS), (0, BAD_ROWS))]
     side = F.broadcast(parts[0].unionByName(parts[1]).select(F.col("doc_id").alias("__label_id"), F.col("quality").cast("int").alias("quality")))
-    rows = docs.select(col(id_col).alias("__id"), col(text_col).alias("text")).join(side, F.col("__id") == F.col("__label_id")).select("__id", "quality", "text")
+    rows = docs.select(col(id_col).alias("__id"), col(text_col).alias("text")).join(side, F.col("__id") == F.col("__label_id"))
+    rows = rows.groupBy("__id").agg(F.min("quality").alias("quality"), F.min("text").alias("text"))
 
     def batches(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in it:
@@ -144,8 +147,10 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
 
 def scores(df: DataFrame, voter: Voter, text_col: str = "text", score_col: str = "score") -> DataFrame:
-    """``df`` with a quality score from 0 to 1. Null, empty and very short texts have no terms and get the vote of the
+    """``df`` with a quality score from 0 to 1; a column of that name is an error. Null, empty and very short texts have no terms and get the vote of the
     vectors nearest to the mean text; without any labels every score is 1. Rows are independent of one another."""
+    if score_col.lower() in map(str.lower, df.columns):
+        raise ValueError(f"there is a column {score_col} already")
     held = df.sparkSession.sparkContext.broadcast(voter)
 
     @F.pandas_udf("double")
