@@ -3,19 +3,20 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spark_perturb.llm.common import col, fresh, written
+from spark_perturb.llm.common import col, without, written
 from spark_perturb.llm.graph import connected_components
 
 RADIUS = 3
-BANDS = 4
-_BAND_BITS = 16
+#: Random fingerprints of a shard, at most, on average: more of them in all take longer shard keys.
+SHARD_PRINTS = 64
 _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 _CHUNK = 1 << 16
 
@@ -156,15 +157,38 @@ def _links(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], pa.int64()) for i in (0, 1)], ["a", "b"])
 
 
-def link_edges(distinct: DataFrame) -> DataFrame:
+def shard_keys(n: int, radius: int = RADIUS) -> list[list[tuple[int, int]]]:
+    """The bits that make up each shard key, as lists of (lowest bit, bits), for ``n`` distinct fingerprints.
+
+    Of b blocks of bits, two fingerprints within the radius agree on b - radius at least: a key for each choice of so
+    many blocks. More blocks make more and longer keys; the fewest whose shards stay small are taken: 4 keys of 16 bits
+    up to 4 million fingerprints, 10 of 25 up to 2 thousand million, 20 of 31 up to 10**11."""
+    for blocks in range(radius + 1, 2 * radius + 3):
+        edges = [64 * k // blocks for k in range(blocks + 1)]
+        parts = [(a, b - a) for a, b in zip(edges, edges[1:], strict=False)]
+        keys = [list(c) for c in combinations(parts, blocks - radius)]
+        if n >> min(sum(w for _, w in k) for k in keys) < SHARD_PRINTS:
+            break
+    return keys
+
+
+def _key(blocks: list[tuple[int, int]]) -> Column:
+    out, at = F.lit(0).cast("long"), 0
+    for low, bits in blocks:
+        out = out.bitwiseOR(F.shiftleft(F.shiftrightunsigned("fp", low).bitwiseAND(F.lit((1 << bits) - 1)), at))
+        at += bits
+    return out
+
+
+def link_edges(distinct: DataFrame, n: int | None = None) -> DataFrame:
     """Edges between the nodes of distinct fingerprints (fp, node) that differ in at most ``RADIUS`` bits, as stars.
 
-    Two such fingerprints agree on one of four 16-bit bands at least, so each band value is a shard, and every pair
-    meets in a shard. A tree goes to its shard's queries by the exchange: all trees together grow with the data and
-    are not broadcast.
+    Each value of a shard key is a shard, and every pair to be linked meets in one; see :func:`shard_keys`. A tree goes
+    to its shard's queries by the exchange: all trees together grow with the data and are not broadcast.
     """
-    bands = F.array(*(F.struct(F.lit(b).alias("band"), F.shiftrightunsigned("fp", b * _BAND_BITS).bitwiseAND(F.lit((1 << _BAND_BITS) - 1)).alias("key")) for b in range(BANDS)))
-    rows = distinct.select(F.explode(bands).alias("s"), "fp", "node").select("s.band", "s.key", "fp", "node")
+    keys = shard_keys(distinct.count() if n is None else n)
+    shards = F.array(*(F.struct(F.lit(b).alias("band"), _key(k).alias("key")) for b, k in enumerate(keys)))
+    rows = distinct.select(F.explode(shards).alias("s"), "fp", "node").select("s.band", "s.key", "fp", "node")
     return rows.repartition("band", "key").sortWithinPartitions("band", "key", "node").mapInArrow(_links, "a long, b long")
 
 
@@ -187,6 +211,4 @@ def simhash_report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 def drop_near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``df`` whose id is their component's, with all columns; rows with a null id stay."""
-    (gone_id,) = fresh(df, "gone")
-    gone = simhash_report(df, id_col, text_col).filter("doc_id <> component_id").select(F.col("doc_id").alias(gone_id))
-    return df.join(gone, col(id_col) == F.col(gone_id), "left_anti")
+    return without(df, id_col, simhash_report(df, id_col, text_col).filter("doc_id <> component_id").select("doc_id").distinct())
