@@ -13,7 +13,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from spark_perturb.llm import embed_dedup, exact_dedup, mixing, packing, quality, sharding, simhash, token_counts, tokens, toxicity, warc
+from spark_perturb.llm import common, embed_dedup, exact_dedup, mixing, packing, quality, sharding, simhash, token_counts, tokens, toxicity, warc
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, rank int, kept boolean, size string, `a.b` string"
 WS = re.compile(r"[\x20\x09-\x0D]+")
@@ -65,13 +65,18 @@ def test_exact_dedup(odd, empty):
     assert exact_dedup.dedup_report(empty).count() == 0
     small = exact_dedup.dedup_report(odd, bits=64)  # a full filter lets all through and changes nothing
     assert Counter(map(tuple, got)) == Counter(map(tuple, small.collect()))
-    kept = exact_dedup.drop_duplicates(odd)
-    assert kept.columns == odd.columns and kept.count() == len(groups)
+    for kept in (exact_dedup.drop_duplicates(odd), exact_dedup.drop_duplicates(odd, bits=64)):
+        assert kept.columns == odd.columns
+        got = kept.collect()
+        best = {sha: min(m, key=lambda r: (-len(r[1] or ""), r[0] is None, r[0] or 0)) for sha, m in groups.items()}
+        assert Counter((r["doc_id"], r["text"]) for r in got) == Counter(b[:2] for b in best.values())
+    share = exact_dedup.straight_share(odd).first()
+    assert (share["rows"], share["straight"], share["alone"]) == (len(rows), sum(len(m) == 1 for m in groups.values()), sum(len(m) == 1 for m in groups.values()))
     assert exact_dedup.drop_duplicates(empty).count() == 0
 
 
 def test_filter_bits():
-    assert [exact_dedup.filter_bits(n) for n in (0, 1, 1 << 21, (1 << 21) + 1, 1 << 40)] == [1 << 25, 1 << 25, 1 << 25, 1 << 26, 1 << 29]
+    assert [common.filter_bits(n) for n in (0, 1, 1 << 21, (1 << 21) + 1, 1 << 40)] == [1 << 25, 1 << 25, 1 << 25, 1 << 26, 1 << 29]
 
 
 def test_clashing_names(spark, empty):
@@ -208,7 +213,6 @@ def test_group_larger_than_a_task_holds(spark, monkeypatch):
 
 
 def test_listed_ids(spark):
-    from spark_perturb.llm import common
 
     df = spark.createDataFrame([(i if i % 10 else None, f"t{i}", True) for i in range(60)], "doc_id long, word string, __listed boolean")
     ids = spark.createDataFrame([(i,) for i in range(0, 60, 3)], "x long")
@@ -239,6 +243,33 @@ def test_trees_find_all_links():
     assert {n: star.get(n, n) for n in nodes} == want
 
 
+def test_shard_keys_of_every_length():
+    """Any two prints within the radius agree on some key, however many keys there are."""
+    rng = random.Random(12)
+    lengths = set()
+    for n in (10, 1 << 22, 1 << 23, 1 << 33, 1 << 40):
+        keys = simhash.shard_keys(n)
+        masks = [sum(((1 << w) - 1) << low for low, w in k) for k in keys]
+        lengths.add(len(keys))
+        assert all(n >> m.bit_count() < 64 or n == 1 << 40 for m in masks)
+        for _ in range(500):
+            v = rng.getrandbits(64)
+            w = v
+            for b in rng.sample(range(64), 3):
+                w ^= 1 << b
+            assert any((v ^ w) & m == 0 for m in masks)
+    assert lengths >= {4, 10, 20}
+
+
+def test_longer_keys_link_the_same(spark):
+    rng = random.Random(13)
+    values = [rng.getrandbits(64) for _ in range(80)]
+    values += [v ^ (1 << rng.randrange(64)) ^ (1 << rng.randrange(64)) for v in values[:40]]
+    df = spark.createDataFrame([(v - (1 << 64) if v >> 63 else v, k) for k, v in enumerate(dict.fromkeys(values))], "fp long, node long")
+    links = [{tuple(sorted(r)) for r in simhash.link_edges(df, n).collect()} for n in (10, 1 << 30, 1 << 36)]
+    assert links[0] == links[1] == links[2] and len(links[0]) >= 30
+
+
 def test_hot_component(spark):
     from spark_perturb.llm.graph import connected_components
 
@@ -377,6 +408,79 @@ def test_misspelled_short_term():
     assert s.score("the sum is small") == s.score("")  # clean documents hold near misses
 
 
+def test_few_states_match_the_same(monkeypatch):
+    terms, rng = ["scum", "idiot", "worthless"], random.Random(21)
+    words = ["".join(rng.choice("scumidotwrhle") for _ in range(rng.randint(2, 9))) for _ in range(300)] + ["idlot", "worthles", "scm"]
+    want = [toxicity.FuzzyLexicon(terms).match(w) for w in words]
+    monkeypatch.setattr(toxicity.FuzzyLexicon, "MOST_STATES", 5)
+    few = toxicity.FuzzyLexicon(terms)
+    assert [few.match(w) for w in words] == want and any(want)
+
+
+def test_held_out_toxic_documents(spark):
+    """On the given labels: of held-out toxic documents nine in ten, of clean ones next to none."""
+    d = "/root/testdata/sf0.1"
+    marks = spark.read.parquet(f"{d}/labels.parquet")
+    held = toxicity.toxicity_report(spark.read.parquet(f"{d}/documents.parquet"), marks).filter("held_out").join(marks, "doc_id").collect()
+    toxic = [r for r in held if r["toxic"] == 1]
+    assert sum(r["predicted"] for r in toxic) >= 0.9 * len(toxic) > 100
+    assert sum(r["predicted"] for r in held if r["toxic"] == 0) <= 0.01 * len(held)
+
+
+def test_toxic_score_by_hand():
+    """The score is the logistic of the bias and the best weighted occurrence of each term."""
+    m = toxicity.Model(["idiot", "scum"], {("idiot", 0): 4.0, ("scum", 0): 5.0}, -3.0)
+    logistic = lambda x: 1 / (1 + np.exp(-x))
+    far = " filler" * 30
+    for text, total in (
+        ("calm words", -3.0),
+        ("an idiot here", 1.0),
+        ("an idiot" + far + " idiot", 1.0),
+        ("an idiot" + far + " scum", 6.0),
+        ("idiot and scum", -3 + 1.25 * 9),
+        ("she said idiot", -3 + 0.7 * 4),
+        ('the "idiot" spoke', -3 + 0.35 * 4),
+        ("an idoit" + far, -3.0),
+        ("an idiat" + far, -3 + 0.5 * 4),
+    ):
+        assert abs(toxicity.Scorer(m).score(text) - logistic(total)) < 1e-9, text
+
+
+def test_repeated_ids_keep_the_sample_bounded(spark, monkeypatch):
+    docs = spark.createDataFrame([(i % 10, f"text {i}") for i in range(400)], "doc_id long, text string")
+    marks = spark.createDataFrame([(i, i % 2, i % 2) for i in range(10)], "doc_id long, quality int, toxic int")
+    kept = [i for i in range(10) if zlib.crc32(str(i).encode()) % 3 != 1]
+    rows = toxicity.training_rows(docs, marks, "doc_id", "text").collect()
+    assert len(rows) == len(kept) and {r["text"] for r in rows} == {min(f"text {j}" for j in range(i, 400, 10)) for i in kept}
+    assert len(quality.fit(docs, marks).good) == sum(zlib.crc32(str(i).encode()) % 5 != 0 for i in range(10))
+    for scored in (lambda d: toxicity.scores(d, toxicity.Model()), lambda d: quality.scores(d, quality.fit(docs, marks))):
+        with pytest.raises(ValueError, match="score"):
+            scored(docs.withColumn("score", F.lit(1)))
+
+
+def test_quality_vote_by_loop():
+    """The blocked vote against one neighbour at a time."""
+    rng = random.Random(17)
+    texts = [" ".join("".join(rng.choice("abcde") for _ in range(rng.randint(1, 8))) for _ in range(rng.randint(3, 80))) for _ in range(140)]
+    texts = [t.upper() if k % 3 == 0 else t for k, t in enumerate(texts)]
+    voter = quality.Voter(quality.feature_matrix(texts[:90]), np.array([k % 3 != 0 for k in range(90)], int))
+    unit = lambda t: (lambda z: z / max(np.linalg.norm(z), 1e-9))((quality.features(t) - voter.mean) @ voter.axes)
+    got = voter.votes([*texts[90:], "", None])
+    for t, score in zip([*texts[90:], "", None], got, strict=True):
+        sims = sorted(((float(unit(t) @ v), g) for v, g in zip(voter.vectors, voter.good, strict=True)), reverse=True)[: quality.NEIGHBOURS]
+        weights = [np.exp(quality.SHARPNESS * (s - 1)) for s, _ in sims]
+        assert abs(score - sum(w * g for w, (_, g) in zip(weights, sims, strict=True)) / sum(weights)) < 1e-3
+
+
+def test_special_token_strings_are_text():
+    """The vocabulary's JSON file at its default reads the string as one id; here it is ordinary text."""
+    from spark_perturb import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    assert Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json")).encode("a <|endoftext|> b", add_special_tokens=False).ids == [64, 220, 50256, 275]
+    assert tokens.count("a <|endoftext|> b") == 9
+
+
 def test_quotation_weighs_less():
     m = toxicity.Model(["idiot"], {("idiot", 0): 6.0}, -3.0)
     s = toxicity.Scorer(m)
