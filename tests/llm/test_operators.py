@@ -310,10 +310,20 @@ def test_sharding(odd, empty, tmp_path):
         by.setdefault(r["shard"], []).append(r["slot"])
     assert all(sorted(v) == list(range(len(v))) for v in by.values()) and set(by) <= set(range(5))
     assert sharding.write_shards(empty, str(tmp_path / "e")).count() == 0
+    assert (tmp_path / "s").exists() and {p.name for p in (tmp_path / "s").iterdir() if p.is_dir()} == {f"shard={s}" for s in by}
     rep = sharding.shard_report(odd).collect()
+    keys = odd.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("k")).distinct()
+    scores = keys.select("k", F.array(*(F.xxhash64("k", F.lit(sharding.SEED), F.lit(s)) for s in range(25))).alias("x")).collect()
+    law = {(r["k"], n): max(range(n), key=lambda s, x=r["x"]: x[s]) for r in scores for n in (24, 25)}
     for r in rep:
         assert r["grown_shard"] in (r["shard"], 24)
     assert Counter((r["doc_id"], r["size"], r["text_crc32"]) for r in rep) == Counter((r[0], len((r[1] or "").encode()) + 8, zlib.crc32((r[1] or "").encode())) for r in odd_rows())
+    for r in rep:  # the law, by hand: the highest score among the shards
+        key = "" if r["doc_id"] is None else str(r["doc_id"])
+        assert r["law"] == "key" and (r["shard"], r["grown_shard"]) == tuple(law[key, n] for n in (24, 25))
+    whole = odd.dropDuplicates(["doc_id"])
+    one, many = ({(r["doc_id"], r["shard"], r["slot"]) for r in sharding.shard_report(whole.repartition(n)).collect()} for n in (1, 7))
+    assert one == many
     counts = np.zeros((4, 4))
     for s in range(4000):
         for place, k in enumerate(sharding.fisher_yates(4, (1, s))):
@@ -321,6 +331,61 @@ def test_sharding(odd, empty, tmp_path):
     assert abs(counts - 1000).max() < 130
 
 
+def test_sharding_any_names_and_rows_alike(spark, tmp_path, monkeypatch):
+    names = "shard bucket slot __s __b __before own_hash place_in_bucket stripe place c0".split()
+    rows = [(i, f"text {i}", *(f"{c}{i}" for c in names)) for i in range(50)]
+    df = spark.createDataFrame(rows, ["doc_id", "text", *names])
+    out = sharding.write_shards(df, str(tmp_path / "n"), shards=3)
+    assert out.columns == [*df.columns, "shard_1", "bucket_1", "slot_1"]
+    assert sorted(tuple(r)[: len(df.columns)] for r in out.collect()) == rows
+    monkeypatch.setattr(sharding, "ALIKE_BYTES", 200)
+    alike = spark.createDataFrame([(1, "the same row")] * 300 + [(k, "other") for k in range(2, 40)], "doc_id long, text string").repartition(3)
+    got = sharding.write_shards(alike, str(tmp_path / "a"), shards=2).collect()
+    assert Counter(r["doc_id"] for r in got)[1] == 300 and len({r["bucket"] for r in got if r["doc_id"] == 1}) > 1
+    by = {}
+    for r in got:
+        by.setdefault(r["shard"], []).append(r["slot"])
+    assert all(sorted(v) == list(range(len(v))) for v in by.values())
+
+
+def test_schedule_beyond_four_billion_slots(spark):
+    slots = [0, 1, 3_500_000_000, (1 << 32) + 1, (1 << 40) + 12345, 9_000_000_000_000]
+    got = spark.createDataFrame([(s,) for s in slots], "slot long").select("slot", mixing.point(F.col("slot")).alias("p")).collect()
+    assert {r["slot"]: r["p"] for r in got} == {s: s * mixing.STEP % (1 << 32) for s in slots}
+
+
+def test_mixed_stream(odd, empty, spark, sf_dir):
+    """The stream of slots holds what the report says, in the schedule's order."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for df, repeated in ((docs, set()), (odd, {3, None})):
+        rows = mixing.mixed_stream(df, block=16).collect()
+        order = [(r["slot"], r["at"]) for r in rows]
+        assert order == sorted(order) and len(order) == len(set(order))
+        given, taken = {r["doc_id"]: words(r["text"]) for r in df.select("doc_id", "text").collect()}, Counter()
+        for r in rows:
+            taken[r["doc_id"]] += r["words"]
+            assert r["text"].split(" ") == given[r["doc_id"]][r["first"] : r["first"] + r["words"]] or r["doc_id"] in repeated
+        want = {r["doc_id"]: r["taken"] for r in mixing.mix_report(df, block=16).collect() if r["doc_id"] not in repeated and r["taken"]}
+        assert {k: v for k, v in taken.items() if k not in repeated} == want
+        at = {}
+        for r in rows:  # a block is filled from its start, without gaps
+            assert r["at"] == at.get(r["slot"], 0)
+            at[r["slot"]] = r["at"] + r["words"]
+        assert len(set(at.values())) <= 1 + 2 * len({r["source"] for r in rows})
+    assert mixing.mixed_stream(empty).count() == 0
+
+
+def test_mixing_rows_of_one_id(spark, monkeypatch):
+    """Rows of one id crowd one range of digests; parts sum them up to the same totals."""
+    df = spark.createDataFrame([(7 if i % 3 == 0 else i, "w " * (i % 9), "s" if i % 2 else None) for i in range(900)], "doc_id long, text string, source string")
+    monkeypatch.setattr(mixing, "_RUN", 16)
+    rows = mixing.mix_report(df).collect()
+    for src in ("s", None):
+        mine = [r for r in rows if r["source"] == src]
+        assert len(mine) == 450 and abs(sum(r["taken"] for r in mine) - mine[0]["target"]) <= 3
+        assert all(r["taken"] <= 2 * r["size"] for r in mine)
+
+
 def hf(text):
     from spark_perturb import _tokenizer_assets
     from tokenizers import Tokenizer
