@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-import gzip
+import base64
+import hashlib
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -13,7 +14,7 @@ from spark_perturb.llm.common import col, table_path, written
 
 #: Payloads of at least so many bytes can be revisited.
 MIN_BYTES = 0
-#: Records of one archive file: a reader holds one file at a time.
+#: Captures of one archive file, at most; files are read as streams, so their size bounds nothing.
 FILE_CAPTURES = 4000
 #: The base-32 alphabet, the date of every record, the revisit profile.
 _BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
@@ -48,7 +49,7 @@ def numbered(pages: DataFrame, id_col: str, url_col: str, html_col: str) -> Data
 
 
 def revisits(rows: DataFrame, min_bytes: int = MIN_BYTES) -> DataFrame:
-    """(revisit, of_row, of_page) for each row that revisits another: of records with an equal payload, that with the
+    """(revisit, of_row) for each row that revisits another: of records with an equal payload, that with the
     largest page_id is the response (null ids last; one of them where rows repeat it). Payloads under ``min_bytes``
     are not revisited. Only sizes and digests move, and hot payloads are summed before they do."""
     keys = rows.select("row_no", "page_id", "payload_bytes", "payload_digest").filter(F.col("payload_bytes") >= min_bytes)
@@ -56,7 +57,7 @@ def revisits(rows: DataFrame, min_bytes: int = MIN_BYTES) -> DataFrame:
     groups = keys.groupBy("payload_digest", "payload_bytes").agg(F.count("*").alias("n"), best.alias("best"))
     groups = written(groups.filter("n > 1").select("payload_digest", "payload_bytes", "best"), "warc-groups")
     found = keys.join(groups, ["payload_digest", "payload_bytes"]).filter(F.bitwise_not("best.row") != F.col("row_no"))
-    return written(found.select(F.col("row_no").alias("revisit"), F.bitwise_not("best.row").alias("of_row"), F.col("best.page_id").alias("of_page")), "warc-revisits")
+    return written(found.select(F.col("row_no").alias("revisit"), F.bitwise_not("best.row").alias("of_row")), "warc-revisits")
 
 
 def _record(kind: str, record_id: Column, url: Column, body: Column, *fields: tuple[str, Column | str]) -> Column:
@@ -89,7 +90,7 @@ def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col
     text = F.concat(
         _record("request", name(F.col("row_no"), "request"), url, F.concat(F.lit("GET "), url, F.lit(" HTTP/1.1\r\n\r\n")), ("WARC-Concurrent-To", to)),
         F.lit("\n"),
-        F.when(again, _record("revisit", main, url, F.lit(""), ("WARC-Payload-Digest", digest), ("WARC-Profile", _PROFILE), ("WARC-Refers-To", first), ("WARC-Refers-To-Page", F.col("of_page").cast("string")))).otherwise(
+        F.when(again, _record("revisit", main, url, F.lit(""), ("WARC-Payload-Digest", digest), ("WARC-Profile", _PROFILE), ("WARC-Refers-To", first))).otherwise(
             _record("response", main, url, F.col("html"), ("WARC-Payload-Digest", digest))
         ),
         F.lit("\n"),
@@ -98,68 +99,113 @@ def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col
     rows.select(text.alias("value")).write.option("lineSep", "\n").option("maxRecordsPerFile", FILE_CAPTURES).option("compression", "gzip").text(path)
 
 
-RECORD = "record_id string, kind string, concurrent_to string, target string, payload_digest string, refers_to string, refers_to_page string, body binary"
-_FIELDS = {b"warc-record-id": 0, b"warc-type": 1, b"warc-concurrent-to": 2, b"warc-target-uri": 3, b"warc-payload-digest": 4, b"warc-refers-to": 5, b"warc-refers-to-page": 6}
+RECORD = "record_id string, kind string, concurrent_to string, target string, payload_digest string, refers_to string, body_bytes long, body_sha1 string, body binary"
+_FIELDS = {b"warc-record-id": 0, b"warc-type": 1, b"warc-concurrent-to": 2, b"warc-target-uri": 3, b"warc-payload-digest": 4, b"warc-refers-to": 5}
+#: Kinds of records that are a capture themselves.
+MAIN = ("response", "revisit", "resource")
+
+
+class Parser:
+    """Records from the parts of an archive between line ends, in order; a body ends by its Content-Length, so what it
+    holds is never read as a header. Holds one record."""
+
+    def __init__(self) -> None:
+        self.header: list[bytes] | None = None  # None between records
+        self.body: list[bytes] | None = None
+        self.missing = 0
+
+    def feed(self, part: bytes) -> list | None:
+        """The record that ``part`` completes, as RECORD's first six fields and the body."""
+        if self.body is not None:
+            self.body.append(part)
+            self.missing -= len(part)
+            if self.missing > 0:
+                self.body.append(b"\r\n")
+                self.missing -= 2
+                if self.missing >= 0:  # at 0 the line end was the body's last; what follows is one of the record's own
+                    return None
+            if self.missing < 0:
+                raise ValueError("a record's Content-Length is not that of its body")
+            out, self.header, self.body = [*self.fields, b"".join(self.body)], None, None
+            return out
+        if self.header is None:
+            if not part:
+                return None
+            if not part.startswith(b"WARC/"):
+                raise ValueError("no record where one should begin")
+            self.header = [part]
+        elif part:
+            self.header.append(part)
+        else:
+            self.fields: list = [None] * 6
+            for line in self.header[1:]:
+                name, _, value = line.partition(b":")
+                name, value = name.strip().lower(), value.strip()
+                if name == b"content-length":
+                    self.missing = int(value)
+                elif name in _FIELDS:
+                    self.fields[_FIELDS[name]] = value.decode()
+            self.body = []
+        return None
+
+    def close(self) -> None:
+        if self.header is not None:
+            raise ValueError("an archive ends within a record")
 
 
 def parse(data: bytes) -> Iterator[list]:
-    """The records of an archive, found by their Content-Length; what a payload holds is never read as a header."""
-    at, end = 0, len(data)
-    while at < end:
-        stop = data.index(b"\r\n\r\n", at)
-        lines = data[at:stop].split(b"\r\n")
-        if not lines[0].startswith(b"WARC/"):
-            raise ValueError(f"no record at byte {at}")
-        out: list = [None] * 8
-        length = 0
-        for line in lines[1:]:
-            name, _, value = line.partition(b":")
-            name, value = name.strip().lower(), value.strip()
-            if name == b"content-length":
-                length = int(value)
-            elif name in _FIELDS:
-                out[_FIELDS[name]] = value.decode()
-        out[7] = data[stop + 4 : stop + 4 + length]
-        at = stop + 4 + length + 4
-        yield out
-
-
-def read_archives(spark, path: str) -> DataFrame:
-    """All records of the archives under ``path``; a task holds one archive file and a bounded batch of its records."""
+    """The records of an archive in memory: six fields and the body of each."""
+    parser = Parser()
+    for part in data.split(b"\r\n"):
+        if (r := parser.feed(part)) is not None:
+            yield r
+    parser.close()
+
+
+def read_archives(spark, path: str, bodies: tuple[str, ...] | None = None) -> DataFrame:
+    """All records of the archives (``*.gz``) under ``path``, with the size and the base-32 SHA-1 of every body.
+
+    Spark's text reader inflates each file as a stream and hands on what stands between line ends, in order, as a gzip
+    file is never split; a task holds one record and a bounded batch. ``bodies``: the kinds of records whose bodies are
+    returned (all by default); others get null."""
 
     def batches(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = [x.split()[0] for x in RECORD.split(", ")]
-        types = [pa.string()] * 7 + [pa.binary()]
+        types = [pa.string()] * 6 + [pa.int64(), pa.string(), pa.binary()]
+        parser, rows, held = Parser(), [], 0
 
-        def batch(rows):
+        def batch():
             return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(types)], names)
 
         for b in it:
-            for content in b.column(0):
-                rows, held = [], 0
-                for r in parse(gzip.decompress(content.as_py())):
-                    rows.append(r)
-                    held += len(r[7])
-                    if len(rows) >= 2000 or held > 8 << 20:
-                        yield batch(rows)
-                        rows, held = [], 0
-                if rows:
-                    yield batch(rows)
-
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path)
-    return files.select("content").mapInArrow(batches, RECORD)
+            for part in b.column(0):
+                if (r := parser.feed(part.as_py())) is None:
+                    continue
+                body = r.pop()
+                kept = body if bodies is None or r[1] in bodies else None
+                rows.append([*r, len(body), base64.b32encode(hashlib.sha1(body).digest()).decode(), kept])
+                held += len(kept or b"")
+                if len(rows) >= 2000 or held > 8 << 20:
+                    yield batch()
+                    rows, held = [], 0
+        parser.close()
+        if rows:
+            yield batch()
+
+    parts = spark.read.option("lineSep", "\r\n").option("pathGlobFilter", "*.gz").text(path)
+    return parts.select(F.col("value").cast("binary").alias("part")).mapInArrow(batches, RECORD)
 
 
 def assemble(records: DataFrame) -> DataFrame:
-    """One nested row per capture: (capture_id, kind, target, payload_digest, refers_to, refers_to_page, body, request,
-    metadata): request and metadata records joined to the response or revisit that their concurrent-to names.
+    """One nested row per capture: (capture_id, kind, target, payload_digest, refers_to, body_bytes, body_sha1, body,
+    request, metadata): request and metadata records joined to the response or revisit that their concurrent-to names.
 
     Several records of a kind for one capture are an array each, in order of their ids; captures without them have
     empty arrays; records that point at no capture are left out. Ids are unique to a capture, so no key is a hot one.
+    ``records`` is read twice: write it first where reading means parsing.
     """
-    main = records.filter(F.col("kind").isin("response", "revisit", "resource")).select(
-        F.col("record_id").alias("capture_id"), "kind", "target", "payload_digest", "refers_to", "refers_to_page", "body"
-    )
+    names = ["kind", "target", "payload_digest", "refers_to", "body_bytes", "body_sha1", "body"]
+    main = records.filter(F.col("kind").isin(*MAIN)).select(F.col("record_id").alias("capture_id"), *names)
     part = records.filter("concurrent_to is not null").filter(F.col("kind").isin("request", "metadata"))
     sides = part.groupBy("concurrent_to").agg(*(F.sort_array(F.collect_list(F.when(F.col("kind") == k, F.struct("record_id", "body")))).alias(k) for k in ("request", "metadata")))
     none = F.array().cast("array<struct<record_id:string,body:binary>>")
@@ -170,21 +216,24 @@ def assemble(records: DataFrame) -> DataFrame:
 def warc_report(pages: DataFrame, min_bytes: int = MIN_BYTES) -> DataFrame:
     """page_id, payload_bytes, payload_digest, record_type, refers_to of the captures written and read back.
 
-    A response's size and digest are taken from its payload as read, a revisit's from its records."""
+    A response's size and digest are taken from its payload as read, a revisit's from its records; refers_to is the
+    page of the capture that a revisit's WARC-Refers-To names, by a join that adaptive execution can split."""
     spark = pages.sparkSession
     path = table_path(spark, "warc")
     write_archives(pages, path, min_bytes=min_bytes)
-    # payloads are weighed and digested where they are read; the join moves records without them
-    records = read_archives(spark, path)
-    is_main = F.col("kind") == "response"
-    light = records.withColumn("own_bytes", F.when(is_main, F.length("body").cast("long"))).withColumn("own_digest", F.when(is_main, base32_sha1(F.col("body"))))
-    light = light.withColumn("body", F.when(~is_main, F.col("body")))
-    captures = assemble(light.withColumn("payload_digest", F.coalesce("own_digest", F.regexp_replace("payload_digest", "^sha1:", ""))).withColumn("target", F.coalesce(F.col("own_bytes").cast("string"), F.lit(""))))
+    records = written(read_archives(spark, path, ("metadata",)), "warc-records")
     number = lambda name: F.expr(f"try_cast(regexp_extract(decode(metadata[0].body, 'UTF-8'), '{name}: (-?[0-9]*)', 1) as bigint)")
-    return captures.select(
+    again = F.col("kind") == "revisit"
+    captures = assemble(records).select(
+        "capture_id",
+        "kind",
+        "refers_to",
         number("page-id").alias("page_id"),
-        F.coalesce(F.expr("try_cast(target as bigint)"), number("payload-bytes")).alias("payload_bytes"),
-        "payload_digest",
-        F.col("kind").alias("record_type"),
-        F.expr("try_cast(refers_to_page as bigint)").alias("refers_to"),
+        F.when(again, number("payload-bytes")).otherwise(F.col("body_bytes")).alias("payload_bytes"),
+        F.when(again, F.regexp_replace("payload_digest", "^sha1:", "")).otherwise(F.col("body_sha1")).alias("payload_digest"),
     )
+    captures = written(captures, "warc-captures")
+    revisited = captures.filter("refers_to is not null").select(F.col("refers_to").alias("of_capture")).distinct()
+    named = written(captures.select(F.col("capture_id").alias("of_capture"), F.col("page_id").alias("of_page")).join(revisited, "of_capture"), "warc-revisited")
+    out = captures.join(named, F.col("refers_to") == F.col("of_capture"), "left")
+    return out.select("page_id", "payload_bytes", "payload_digest", F.col("kind").alias("record_type"), F.col("of_page").alias("refers_to"))
