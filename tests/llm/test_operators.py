@@ -634,7 +634,7 @@ def test_split_cells_keep_all_links(spark, monkeypatch):
 
 def test_warc(spark, tmp_path):
     tricky = "<p>\r\n\r\nWARC/1.1\r\nWARC-Type: response\r\n\r\n</p>\0"
-    rows = [(1, "http://a", "x"), (2, "http://b", "x"), (3, None, None), (4, "u v\n", ""), (5, "http://c", tricky), (6, "http://c", "y" * 300000), (6, "http://c", "y" * 300000), (None, "n", "é")]
+    rows = [(1, "http://a", "x"), (2, "http://b", "x"), (3, None, None), (4, "u v\n", ""), (5, "http://c", tricky), (6, "http://c", "y" * 300000), (6, "http://c", "y" * 300000), (None, "n", "é"), (7, "http://d", "x\r"), (8, "http://d", "\r\r\n\r")]
     pages = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(2)
     got = warc.warc_report(pages).collect()
     assert len(got) == len(rows)
@@ -644,7 +644,7 @@ def test_warc(spark, tmp_path):
         bodies = [(h or "") for p, _, h in rows if p == r["page_id"]]
         assert (r["payload_bytes"], r["payload_digest"]) in {(len(b.encode()), base64.b32encode(hashlib.sha1(b.encode()).digest()).decode()) for b in bodies}
     kinds = Counter((r["page_id"], r["record_type"], r["refers_to"]) for r in got)
-    assert kinds == Counter([(1, "revisit", 2), (2, "response", None), (3, "revisit", 4), (4, "response", None), (5, "response", None), (6, "response", None), (6, "revisit", 6), (None, "response", None)])
+    assert kinds == Counter([(1, "revisit", 2), (2, "response", None), (3, "revisit", 4), (4, "response", None), (5, "response", None), (6, "response", None), (6, "revisit", 6), (None, "response", None), (7, "response", None), (8, "response", None)])
     assert {r["record_type"] for r in warc.warc_report(pages, min_bytes=1 << 20).collect()} == {"response"}
     assert warc.warc_report(pages.limit(0)).count() == 0
     warc.write_archives(pages, str(tmp_path / "w"))
@@ -653,6 +653,25 @@ def test_warc(spark, tmp_path):
     assert {bytes(r["body"]).decode() for r in nested.filter("kind = 'response'").collect()} == {(h or "") for _, _, h in rows}
 
 
+def test_warc_bodies_with_line_ends():
+    """Bodies that are, begin or end with line ends; archives of several records; broken ones are refused."""
+    bodies = [b"", b"\r\n", b"\r\n\r\n", b"x\r\n", b"\r\nx", b"\r", b"\n", b"x\r", b"WARC/1.1\r\nContent-Length: 3\r\n\r\nabc\r\n\r\n", b"a\r\n\r\nb\r\n\r\n\r\n"]
+    data = b"".join(b"WARC/1.1\r\nWARC-Type: response\r\nWARC-Record-ID: <%d>\r\nContent-Length: %d\r\n\r\n%b\r\n\r\n" % (k, len(b), b) for k, b in enumerate(bodies))
+    got = list(warc.parse(data))
+    assert [r[6] for r in got] == bodies and [r[0] for r in got] == [f"<{k}>" for k in range(len(bodies))]
+    for broken in (data[:-30], b"nonsense\r\n", b"WARC/1.1\r\nContent-Length: 2\r\n\r\nabc\r\n\r\n"):
+        with pytest.raises(ValueError):
+            list(warc.parse(broken))
+
+
+def test_warc_few_large_pages(spark, tmp_path):
+    """Thirty pages of ten megabytes: archives of 300 MB, of which a reader holds one record at a time."""
+    pages = spark.range(30).select(F.col("id").alias("page_id"), F.lit("http://h").alias("url"), F.concat(F.col("id").cast("string"), F.repeat(F.lit("<p>long</p>\r\n"), 800_000)).alias("html")).coalesce(1)
+    warc.write_archives(pages, str(tmp_path / "w"))
+    got = warc.read_archives(spark, str(tmp_path / "w"), bodies=()).filter("kind = 'response'").select("body_bytes", "body_sha1", "payload_digest", "body").collect()
+    assert len(got) == 30 and sum(r["body_bytes"] for r in got) > 300_000_000 and all(r["payload_digest"] == f"sha1:{r['body_sha1']}" and r["body"] is None for r in got)
+
+
 def test_token_counts(odd, empty):
     rng = random.Random(8)
     for text in ("", "a", "word " * 300 + "end", "x" * 3000, "a  b \n c " * 200):
