@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import zlib
+
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -17,7 +19,7 @@ def uniform(key: str, salt: str, row_key: Column, rng: str = "md5") -> Column:
     if rng == "xxhash":
         return F.shiftrightunsigned(F.xxhash64(F.lit(key), F.lit(salt), row_key), 11).cast("double") / F.lit(float(1 << 53))
     if rng == "rand":
-        return F.rand(seed=abs(hash((key, salt))) % (1 << 31))
+        return F.rand(seed=zlib.crc32(f"{key}|{salt}".encode()) >> 1)
     raise ValueError(f"unknown generator {rng}")
 
 

@@ -16,8 +16,9 @@ def is_eligible(rows: DataFrame, diversity: int) -> DataFrame:
     return histogram(rows).agg(F.sum("freq").alias("n"), F.max("freq").alias("top")).withColumn("eligible", F.col("top") * diversity <= F.col("n"))
 
 
-def suppress(rows: DataFrame, diversity: int, key: str, method: str = "rank", hist: dict[int, int] | None = None) -> DataFrame:
-    """Rows left when every value is cut to the largest count that makes the table eligible; which go is drawn."""
+def suppress(rows: DataFrame, diversity: int, key: str, method: str = "bucketed", hist: dict[int, int] | None = None) -> DataFrame:
+    """Rows left when every value is cut to the largest count that makes the table eligible; which go is drawn. The
+    values cut are the most frequent ones, so their rows are dealt to buckets (``rank`` sorts each in one task)."""
     cap = suppression_cap(hist if hist is not None else collect_histogram(rows), diversity)
     return ranked(rows, f"{key}|suppress", method).filter(F.col("rank") < cap).drop("rank")
 

@@ -1,4 +1,7 @@
-"""Estimates from published rows: histograms, count queries, whole GROUP BYs and cubes."""
+"""Estimates from published rows: histograms, count queries, whole GROUP BYs and cubes.
+
+Plan rows are broadcast: ``plan_table`` and ``recounted_plan`` refuse to make larger ones than ``MAX_PLAN_VALUES``.
+"""
 
 from __future__ import annotations
 

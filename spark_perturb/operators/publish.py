@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from spark_perturb.functions import params
 from spark_perturb.functions.digest import bucket, uniform
 from spark_perturb.plans.search import SplitPlan, plan_split, whole_plan
-from spark_perturb.sources.plans import plan_table, quota_table
+from spark_perturb.sources.plans import local_plan, plan_table, quota_table
 
 #: Rows of a plan, or entries of a dictionary, up to which it is broadcast; a larger one is joined by exchange.
 BROADCAST_ROWS = 500_000
@@ -36,7 +36,8 @@ def collect_histogram(rows: DataFrame, max_values: int = 1_000_000) -> dict[int,
 
 def dictionary(df: DataFrame, *columns: str) -> DataFrame:
     """Distinct values of one or more columns with dense codes in order of value: for secrets of any type, and for
-    compound ones over the combinations that occur. The ranking runs over values, not rows."""
+    compound ones over the combinations that occur. The ranking runs over values, not rows, in one task: some ten
+    million values are its bound; a plan for a larger domain is fitted per stratum anyway."""
     values = df.select(*columns).distinct()
     return values.withColumn("code", (F.row_number().over(Window.orderBy(*columns)) - 1).cast("int"))
 
@@ -78,7 +79,8 @@ def ranked(rows: DataFrame, key: str, method: str = "bucketed", buckets: int = 1
 
 def assign_rows(rows: DataFrame, plan: SplitPlan, key: str, method: str = "bucketed", buckets: int = 1024) -> DataFrame:
     """``rows`` with ``sub_id``. ``rank`` and ``bucketed`` meet the plan's counts exactly; ``bernoulli`` draws each row's
-    sub-table with the quotas' probabilities, without an exchange; see :func:`reaudit` for what must follow."""
+    sub-table with the quotas' probabilities, without an exchange; see :func:`reaudit` for what must follow. Rows must
+    be the plan's snapshot: :func:`check_snapshot` tells, and ``SplitPublisher`` asks it."""
     spark = rows.sparkSession
     if len(plan.subs) == 1:
         return rows.withColumn("sub_id", F.lit(0))
@@ -110,9 +112,12 @@ def bernoulli_assign(rows: DataFrame, plan: SplitPlan, key: str) -> DataFrame:
 def recounted_plan(assigned: DataFrame, protected: DataFrame, post_cap: float) -> DataFrame:
     """A plan's rows from assigned rows alone: counts, attained cap, ratio, keep and swap per sub-table.
 
-    ``protected`` is (code). Serves any allocation: by rule, by draw, or read back."""
+    ``protected`` is (code). Serves any allocation: by rule, by draw, or read back. Both sides of the join hold a row
+    for each value at most and no hint is given. The result is a local table, checked as ``plan_table`` checks its
+    own, so what uses it may broadcast it. A sub-table over the posterior cap, which :func:`reaudit` refuses, keeps
+    nothing."""
     counts = assigned.groupBy("sub_id", "code").agg(F.count("*").alias("cnt"))
-    marked = counts.join(F.broadcast(protected.select(F.col("code").alias("p_code"))), F.col("code") == F.col("p_code"), "left")
+    marked = counts.join(protected.select(F.col("code").alias("p_code")), F.col("code") == F.col("p_code"), "left")
     subs = marked.groupBy("sub_id").agg(
         F.sum("cnt").alias("n"),
         F.count("*").cast("int").alias("m"),
@@ -122,19 +127,20 @@ def recounted_plan(assigned: DataFrame, protected: DataFrame, post_cap: float) -
     attained = F.coalesce(F.col("top"), F.lit(0)) / F.col("n")
     amp = F.when(F.col("top").isNotNull(), params.max_amp(F.col("attained"), F.lit(post_cap)))
     subs = subs.withColumn("attained", attained).withColumn("amp", amp)
-    return subs.select(
+    found = subs.select(
         "sub_id", "n", "m", "attained", "amp",
-        F.when(F.col("amp").isNull(), 1.0).otherwise(params.solve_keep(F.col("m"), F.col("amp"))).alias("keep"),
-        F.when(F.col("amp").isNull(), 0.0).otherwise(params.solve_swap(F.col("m"), F.col("amp"))).alias("swap"),
+        F.when(F.col("amp").isNull(), 1.0).when(F.col("amp") <= 1, 0.0).otherwise(params.solve_keep(F.col("m"), F.col("amp"))).alias("keep"),
+        F.when(F.col("amp").isNull(), 0.0).when(F.col("amp") <= 1, 1 / F.col("m")).otherwise(params.solve_swap(F.col("m"), F.col("amp"))).alias("swap"),
         "domain",
     )
+    return local_plan(found)
 
 
 def protected_table(rows: DataFrame, prior_cap: float) -> DataFrame:
-    """(code) of the values whose share of all rows is at most ``prior_cap``."""
+    """(code) of the values whose share of all rows is at most ``prior_cap``; the total is one broadcast row."""
     h = histogram(rows)
-    share = F.col("freq") / F.sum("freq").over(Window.partitionBy(F.lit(1)))
-    return h.withColumn("share", share).filter(F.col("share") <= prior_cap + 1e-12).select("code")
+    total = h.agg(F.sum("freq").alias("__total"))
+    return h.crossJoin(F.broadcast(total)).filter(F.col("freq") / F.col("__total") <= prior_cap + 1e-12).select("code")
 
 
 def acts_as(plan_rows: DataFrame, post_cap: float) -> DataFrame:
@@ -142,6 +148,25 @@ def acts_as(plan_rows: DataFrame, post_cap: float) -> DataFrame:
     return plan_rows.select("sub_id", "attained", (F.col("attained") < post_cap).alias("acts_as"))
 
 
+class SnapshotError(ValueError):
+    """The rows to be published are not those that the plan was fitted on."""
+
+
+def check_snapshot(rows: DataFrame, plan: SplitPlan) -> None:
+    """Raises unless every value has as many rows as the plan counts: a missing or a further row would be dropped or
+    break the quotas, and a value that the plan has not seen, published as itself, could only be genuine. One narrow
+    aggregation; rows are summed up by value before the comparison."""
+    counted: dict[int, int] = {}
+    for s in plan.subs:
+        for c, f in s.counts.items():
+            counted[c] = counted.get(c, 0) + f
+    known = small(rows.sparkSession.createDataFrame(sorted(counted.items()), "k_code int, k_freq long"), len(counted))
+    both = histogram(rows).join(known, F.col("code") == F.col("k_code"), "full")
+    bad = both.filter(~F.col("freq").eqNullSafe(F.col("k_freq"))).agg(F.count("*").alias("values"), F.count_if(F.col("k_code").isNull()).alias("unseen"), F.sum("freq").alias("rows"), F.sum("k_freq").alias("planned")).first()
+    if bad["values"]:
+        raise SnapshotError(f"not the snapshot that the plan was fitted on: {bad['values']} values differ ({bad['unseen']} of them unseen; {bad['rows']} rows, {bad['planned']} planned)")
+
+
 def reaudit(plan_rows: DataFrame, post_cap: float) -> None:
     """Raises unless every sub-table passes; needed before publishing whenever an allocation is not exact."""
     bad = acts_as(plan_rows, post_cap).filter("not acts_as").limit(5).collect()
@@ -164,18 +189,22 @@ def randomized(code: Column, keep: Column, domain: Column | range, key: str, row
 
 
 def randomize_whole(rows: DataFrame, domain: list[int], keep: float, key: str, rng: str = "md5", draws: int = 2) -> DataFrame:
-    """``rows`` without the secret, with ``y``: randomized over the whole domain. A projection; nothing moves."""
-    if keep >= 1:
-        return rows.withColumn("y", F.col("code")).drop("code")
+    """``rows`` without the secret, with ``y``: randomized over the whole domain. A projection; nothing moves. A value
+    outside the domain fails the job: published as itself it could only be genuine."""
     dense = bool(domain) and domain == list(range(domain[0], domain[0] + len(domain)))
     values = range(domain[0], domain[-1] + 1) if dense else F.array(*map(F.lit, domain))
+    inside = F.col("code").between(domain[0], domain[-1]) if dense else F.array_contains(values, F.col("code")) if domain else F.lit(False)
+    code = F.when(inside, F.col("code")).otherwise(F.raise_error(F.lit("a secret value outside the domain")).cast("int"))
+    if keep >= 1:
+        return rows.withColumn("y", code).drop("code")
     y = randomized(F.col("code"), F.lit(float(keep)), values, key, F.col("row_key"), rng, draws)
-    return rows.withColumn("y", y).drop("code")
+    return rows.withColumn("y", F.when(inside, y).otherwise(code)).drop("code")
 
 
 def randomize_split(assigned: DataFrame, plan_rows: DataFrame, key: str, rng: str = "md5") -> DataFrame:
     """``assigned`` without the secret, with ``y``: randomized inside each row's sub-table over its own domain. The plan
-    is a row per sub-table and is broadcast; the rest is a projection in the stage of the allocation."""
+    is a row per sub-table, of a size checked when it was made, and is broadcast; the rest is a projection in the stage
+    of the allocation."""
     side = F.broadcast(plan_rows.select(F.col("sub_id").alias("p_sub"), "keep", "domain"))
     joined = assigned.join(side, F.col("sub_id") == F.col("p_sub"))
     return joined.withColumn("y", randomized(F.col("code"), F.col("keep"), F.col("domain"), key, F.col("row_key"), rng)).drop("code", "keep", "domain", "p_sub")
@@ -185,7 +214,8 @@ def randomize_split(assigned: DataFrame, plan_rows: DataFrame, key: str, rng: st
 class SplitPublisher:
     """fit: one narrow aggregation and the plan on the driver. publish: one exchange of the rows, one broadcast.
 
-    The input must be the same snapshot in both; ``publish`` fails if its histogram's total is not the plan's."""
+    The input must be the same snapshot in both; ``publish`` and ``transform`` raise :class:`SnapshotError` where a
+    value's count is not the plan's, before any row is published."""
 
     prior_cap: float
     post_cap: float
@@ -197,14 +227,18 @@ class SplitPublisher:
     rng: str = "md5"
 
     def fit(self, rows: DataFrame) -> SplitPlan:
+        """The plan for the rows' histogram."""
         self.plan = plan_split(collect_histogram(rows), self.prior_cap, self.post_cap, self.delta, self.order, self.merge)
         return self.plan
 
     def fit_whole(self, rows: DataFrame, prior_mode: str = "attained") -> SplitPlan:
+        """The plan of one sub-table, without a split."""
         self.plan = whole_plan(collect_histogram(rows), self.prior_cap, self.post_cap, self.delta, prior_mode)
         return self.plan
 
     def transform(self, rows: DataFrame) -> DataFrame:
+        """The rows with their sub-tables; of another snapshot than the plan's: an error."""
+        check_snapshot(rows, self.plan)
         return assign_rows(rows, self.plan, self.key, self.method)
 
     def publish(self, rows: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -213,6 +247,7 @@ class SplitPublisher:
         table = plan_table(spark, self.plan)
         if len(self.plan.subs) == 1:
             s = self.plan.subs[0]
+            check_snapshot(rows, self.plan)
             return randomize_whole(rows, s.domain, s.keep, self.key, self.rng).withColumn("sub_id", F.lit(0)), table
         assigned = self.transform(rows)
         if self.method == "bernoulli":

@@ -25,6 +25,18 @@ def plan_table(spark: SparkSession, plan: SplitPlan) -> DataFrame:
     return spark.createDataFrame(rows, PLAN)
 
 
+def local_plan(plan_rows: DataFrame) -> DataFrame:
+    """Plan rows that were computed, as a local table. Fails, before the driver holds more, for a plan too large to be
+    broadcast."""
+    rows, values = [], 0
+    for r in plan_rows.toLocalIterator():
+        values += len(r["domain"])
+        if values > MAX_PLAN_VALUES:
+            raise ValueError(f"over {MAX_PLAN_VALUES} domain values: fit a plan per stratum of the domain instead")
+        rows.append(r)
+    return plan_rows.sparkSession.createDataFrame(rows, plan_rows.schema)
+
+
 def public_plan(plan_rows: DataFrame) -> DataFrame:
     """What an analyst needs and no more: sizes, domains, ratios. Counts and attained caps stay with the publisher;
     the ratio still tells the attained cap to who knows the posterior cap."""

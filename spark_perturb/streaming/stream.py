@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from spark_perturb.functions import params
-from spark_perturb.operators.publish import SplitPublisher, bernoulli_assign, randomize_split, small
+from spark_perturb.operators.publish import SplitPublisher, bernoulli_assign, protected_table, randomize_split, reaudit, recounted_plan, small
 from spark_perturb.plans.search import SplitPlan
 from spark_perturb.sources.plans import load_plan, plan_table, save_plan, sub_tables
 
@@ -50,8 +50,15 @@ def _grain(ts: str, window: str | None, slide: str | None, session: str | None)
 
 
 def windowed_cells(published: DataFrame, window: str | None = "1 day", slide: str | None = None, session: str | None = None, by: tuple[str, ...] = (), ts: str = "ts") -> DataFrame:
-    """(window, by…, sub_id, y, cnt) of a batch or, behind a watermark, of a stream."""
-    return published.groupBy(_grain(ts, window, slide, session), *by, "sub_id", "y").agg(F.count("*").alias("cnt"))
+    """(window, by…, sub_id, y, cnt) of a batch or, behind a watermark, of a stream.
+
+    A session belongs to the ``by`` columns alone, whatever is published in it; its cells are counted from a list of
+    its rows' cells, so sessions should be by something that keeps them short, such as a user."""
+    if not session:
+        return published.groupBy(_grain(ts, window, slide, session), *by, "sub_id", "y").agg(F.count("*").alias("cnt"))
+    lists = published.groupBy(_grain(ts, window, slide, session), *by).agg(F.collect_list(F.struct("sub_id", "y")).alias("cells"))
+    counted = F.transform(F.array_distinct("cells"), lambda c: F.struct(c["sub_id"].alias("sub_id"), c["y"].alias("y"), F.size(F.filter("cells", lambda x: x == c)).cast("long").alias("cnt")))
+    return lists.select("window", *by, F.explode(counted).alias("c")).select("window", *by, "c.sub_id", "c.y", "c.cnt")
 
 
 def cells_to_estimates(cells: DataFrame, plan_rows: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
@@ -93,12 +100,36 @@ def drift(counts: DataFrame, protected: list[int], post_cap: float) -> DataFrame
     return g.select("sub_id", "n", share.alias("share"), (share >= post_cap).alias("alarm"))
 
 
+def audited(assigned: DataFrame, caps: tuple[float, float]) -> tuple[DataFrame, DataFrame]:
+    """(rows with sub_id, plan rows of their own counts), every sub-table below the posterior cap.
+
+    Sub-tables that are not are merged with the largest of the others, and if that does not do, all are: the share of a
+    protected value in the whole is at most the prior cap."""
+    protected = protected_table(assigned, caps[0])
+    own = recounted_plan(assigned, protected, caps[1])
+    subs = [(r["n"], r["sub_id"], r["attained"] >= caps[1]) for r in own.collect()]
+    over = [sub for _, sub, bad in subs if bad]
+    if over:
+        largest = max(((n, sub) for n, sub, bad in subs if not bad), default=None)
+        for merged in ([*over, *([largest[1]] if largest else [])], [sub for _, sub, _ in subs]):
+            rows = assigned.withColumn("sub_id", F.when(F.col("sub_id").isin(merged), min(merged)).otherwise(F.col("sub_id")))
+            own = recounted_plan(rows, protected, caps[1])
+            if own.filter(F.col("attained") >= caps[1]).isEmpty():
+                assigned = rows
+                break
+    reaudit(own, caps[1])
+    return assigned, own
+
+
 def publish_batches(stream: DataFrame, bind: Callable[[DataFrame], DataFrame], caps: tuple[float, float], key: str, path: str, checkpoint: str, plans: str | None = None):
     """Fits on each micro-batch and publishes the next with that plan, under a key of its own; the first is held back.
 
-    Plans are private tables under ``plans`` (beside the checkpoint by default), one for each batch, and each batch has
-    a folder of its own under ``path``; a batch that runs again after a failure replaces what it wrote, and a restarted
-    stream goes on with the plan it had. Rows with values new to the plan stay with the publisher, under ``plans``."""
+    A batch is dealt by the last plan, but its ratios come from its own counts and are audited before it is published,
+    as a batch may drift from the last; see :func:`audited`. Plans are private tables under ``plans`` (beside the
+    checkpoint by default), one for each batch, and under ``released`` what each published batch was randomized by.
+    Each batch has a folder of its own under ``path``; a batch that runs again after a failure replaces what it wrote,
+    and a restarted stream goes on with the plan it had. Rows with values new to the plan stay with the publisher,
+    under ``unseen``."""
     plans = plans or f"{checkpoint.rstrip('/')}-plans"
 
     def batch(df: DataFrame, epoch: int) -> None:
@@ -107,7 +138,10 @@ def publish_batches(stream: DataFrame, bind: Callable[[DataFrame], DataFrame], c
             subs = sub_tables(load_plan(df.sparkSession, f"{plans}/{epoch - 1}"))
             plan = SplitPlan(subs, [], [], [], set(), *caps, 0.0)
             unseen(rows, plan).write.mode("overwrite").parquet(f"{plans}/unseen/epoch={epoch}")
-            randomize(rows, plan, f"{key}-{epoch}").write.mode("overwrite").parquet(f"{path}/epoch={epoch}")
+            assigned = assign(rows, plan, f"{key}-{epoch}")
+            assigned, own = audited(assigned, caps)
+            randomize_split(assigned, own, f"{key}-{epoch}").write.mode("overwrite").parquet(f"{path}/epoch={epoch}")
+            own.write.mode("overwrite").parquet(f"{plans}/released/epoch={epoch}")
         p = SplitPublisher(*caps)
         save_plan(plan_table(df.sparkSession, p.fit(rows)), f"{plans}/{epoch}")
 

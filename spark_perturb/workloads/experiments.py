@@ -22,6 +22,7 @@ SKEWED = {"prior_cap": 1 / 30, "levels": (10, 8, 6, 4)}
 DELTA = 0.05
 SELECTIVITIES = (0.001, 0.005, 0.01)
 SAMPLES = (0.2, 0.4, 0.6, 0.8, 1.0)
+METHODS = ("split", "whole", "buckets")
 
 
 def sample(rows: DataFrame, share: float, key: str = "sample") -> DataFrame:
@@ -35,18 +36,19 @@ def secret_rows(spark: SparkSession, sf_dir: str, spec: str, plant: float | None
     return s.bind(df) if plant is None else planted(s, df, plant)
 
 
-def scored(rows: DataFrame, cols: list[str], prior_cap: float, level: int, methods: tuple[str, ...] = ("split", "whole", "buckets"), key: str = "release-1", max_dims: int = 2) -> dict[str, DataFrame]:
-    """method -> (gid, columns, code, act, est) over the query pool, for a posterior cap of 1 / ``level``."""
-    pool = measure.query_pool(rows, cols, max_dims)
+def scored(rows: DataFrame, cols: list[str], prior_cap: float, level: int, methods: tuple[str, ...] = METHODS, key: str = "release-1", max_dims: int = 2, pool: DataFrame | None = None, hist: dict[int, int] | None = None) -> dict[str, DataFrame]:
+    """method -> (gid, columns, code, act, est) over the query pool, for a posterior cap of 1 / ``level``. The pool and
+    the histogram do not depend on the level; who tries several gives both."""
+    pool = measure.query_pool(rows, cols, max_dims) if pool is None else pool
+    hist = collect_histogram(rows) if hist is None else hist
     out = {}
     for m in methods:
         if m in ("split", "whole"):
             p = SplitPublisher(prior_cap, 1 / level, DELTA, key=key)
-            p.fit(rows) if m == "split" else p.fit_whole(rows)
+            p.plan = plan_split(hist, prior_cap, 1 / level, DELTA) if m == "split" else whole_plan(hist, prior_cap, 1 / level, DELTA)
             published, plan_rows = p.publish(rows)
             est = estimate.estimate_cube(published, plan_rows, cols, max_dims)
         else:
-            hist = collect_histogram(rows)
             if max(hist.values()) * level > sum(hist.values()):
                 kept = bucketize.suppress(rows, level, key, hist=hist)
                 public_rows, counts = bucketize.bucketize(kept, level, key)
@@ -67,8 +69,9 @@ def error_by_level(spark: SparkSession, sf_dir: str, spec: str, setting: dict, p
     """(level, method, selectivity, queries, rel_err): error against the target at fixed size."""
     rows = secret_rows(spark, sf_dir, spec, plant)
     cols = [c for c in rows.columns if c not in ("row_key", "code")]
-    n = rows.count()
-    parts = [errors(rows, cols, setting["prior_cap"], level, n).withColumn("level", F.lit(level)) for level in levels or setting["levels"]]
+    hist, pool = collect_histogram(rows), measure.query_pool(rows, cols)
+    n = sum(hist.values())
+    parts = [errors(rows, cols, setting["prior_cap"], level, n, pool=pool, hist=hist).withColumn("level", F.lit(level)) for level in levels or setting["levels"]]
     return reduce(DataFrame.unionByName, parts)
 
 
@@ -79,8 +82,19 @@ def error_by_size(spark: SparkSession, sf_dir: str, spec: str, setting: dict, le
     parts = []
     for share in shares:
         rows = sample(whole, share)
-        n = rows.count()
-        parts.append(errors(rows, cols, setting["prior_cap"], level, n).withColumn("rows", F.lit(n)))
+        hist = collect_histogram(rows)
+        n = sum(hist.values())
+        parts.append(errors(rows, cols, setting["prior_cap"], level, n, hist=hist).withColumn("rows", F.lit(n)))
+    return reduce(DataFrame.unionByName, parts)
+
+
+def scatter_points(spark: SparkSession, sf_dir: str, spec: str, prior_cap: float, level: int, selectivity: float = SELECTIVITIES[0]) -> DataFrame:
+    """(method, gid, columns or null, code, act, est) of every query over the selectivity: the points of the scatter."""
+    rows = secret_rows(spark, sf_dir, spec)
+    cols = SPECS[spec].public_names
+    hist = collect_histogram(rows)
+    least = selectivity * sum(hist.values())
+    parts = [p.filter(F.col("act") >= least).withColumn("method", F.lit(m)) for m, p in scored(rows, cols, prior_cap, level, hist=hist).items()]
     return reduce(DataFrame.unionByName, parts)
 
 
@@ -155,6 +169,29 @@ def timed_publish(spark: SparkSession, sf_dir: str, spec: str, prior_cap: float,
     return out
 
 
+def timed_by_size(spark: SparkSession, sf_dir: str, spec: str, prior_cap: float, level: int, shares: tuple[float, ...] = SAMPLES) -> list[tuple[int, str, float]]:
+    """(rows, method, seconds) of a release, from the rows to the last published one, by each method as the table grows;
+    the whole-domain and the split releases with their fitting, the buckets with their histogram."""
+    whole, out = secret_rows(spark, sf_dir, spec), []
+
+    def release(method: str, rows: DataFrame) -> None:
+        p = SplitPublisher(prior_cap, 1 / level, DELTA)
+        if method == "buckets":
+            return bucketize.bucketize(rows, level, "release-1")[0].write.format("noop").mode("overwrite").save()
+        p.fit(rows) if method == "split" else p.fit_whole(rows)
+        p.publish(rows)[0].write.format("noop").mode("overwrite").save()
+
+    release("split", sample(whole, shares[0]))  # compiles what all share
+    for share in shares:
+        rows = sample(whole, share)
+        n = rows.count()
+        for method in METHODS:
+            t = time.perf_counter()
+            release(method, rows)
+            out.append((n, method, time.perf_counter() - t))
+    return out
+
+
 def star_view(spark: SparkSession, sf_dir: str) -> DataFrame:
     """lineitem with its order and customer: public columns of three tables."""
     line = load(spark, sf_dir, "lineitem")

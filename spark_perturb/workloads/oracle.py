@@ -20,7 +20,8 @@ def estimate_sql(cnt: str, size: str, m: str = "m", amp: str = "amp") -> str:
     return f"((({m} - 1 + {amp}) * {cnt} - {size}) / ({amp} - 1))"
 
 
-def _pick(keep: str = "keep", domain: str = "domain") -> str:
+def pick_sql(keep: str = "keep", domain: str = "domain") -> str:
+    """The published value of a row of (row_key, code) beside its sub-table's parameters."""
     u, v = uniform_sql(KEY, "coin", "row_key"), uniform_sql(KEY, "value", "row_key")
     return f"CASE WHEN {u} < {keep} THEN code ELSE {domain}[(least(floor({v} * len({domain}))::BIGINT, len({domain}) - 1) + 1)::BIGINT] END"
 
@@ -37,7 +38,7 @@ prot AS (SELECT code FROM hist, tot WHERE freq <= {cap} * n + 1e-12 * n),
 att AS (SELECT {f"max({cap})" if stated else "max(freq)::DOUBLE / max(n)"} AS attained FROM hist, tot WHERE code IN (SELECT code FROM prot)),
 par0 AS (SELECT n, m, domain, attained, {amp_sql("attained", frac(post))} AS amp FROM tot, att),
 par AS (SELECT 0 AS sub_id, *, (amp - 1) / (m - 1 + amp) AS keep, 1 / (m - 1 + amp) AS swap FROM par0),
-pub AS (SELECT base.* EXCLUDE (code), sub_id, {_pick()} AS y, code AS x FROM base, par)"""
+pub AS (SELECT base.* EXCLUDE (code), sub_id, {pick_sql()} AS y, code AS x FROM base, par)"""
 
 
 HALVES = ("code < 20", "code >= 30")
@@ -55,7 +56,7 @@ sub0 AS (SELECT sub_id, sum(cnt)::BIGINT AS n, count(*)::INT AS m, list(code ORD
          max(CASE WHEN code IN (SELECT code FROM prot) THEN cnt END)::DOUBLE / sum(cnt)::DOUBLE AS attained FROM cnts GROUP BY sub_id),
 sub1 AS (SELECT *, {amp_sql("attained", frac(post))} AS amp FROM sub0),
 par AS (SELECT *, (amp - 1) / (m - 1 + amp) AS keep, 1 / (m - 1 + amp) AS swap FROM sub1),
-pub AS (SELECT a.* EXCLUDE (code), {_pick()} AS y, code AS x FROM asg a JOIN par USING (sub_id))"""
+pub AS (SELECT a.* EXCLUDE (code), {pick_sql()} AS y, code AS x FROM asg a JOIN par USING (sub_id))"""
 
 
 def group_estimates(cols: list[str], name: str = "est") -> str:

@@ -13,11 +13,10 @@ from spark_perturb.functions.udf import BlockTable, entropy_udaf, keep_udf, stra
 from spark_perturb.operators import audit, bucketize, estimate, measure, publish
 from spark_perturb.operators.publish import SplitPublisher
 from spark_perturb.plans import search
-from spark_perturb.sources.plans import plan_table, quota_table
 from spark_perturb.sources.specs import SPECS, load, planted
 from spark_perturb.workloads import experiments as ex
 from spark_perturb.workloads import fixtures as fx
-from spark_perturb.workloads.oracle import KEY, amp_sql, estimate_sql, frac, group_estimates, halves_ctes, values_sql, whole_ctes
+from spark_perturb.workloads.oracle import KEY, amp_sql, estimate_sql, frac, group_estimates, halves_ctes, pick_sql, values_sql, whole_ctes
 
 QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -328,6 +327,10 @@ def overlap_matrix(spark, d):
     return b.alias("a").join(b.alias("b"), "code").groupBy(F.col("a.block").alias("i"), F.col("b.block").alias("j")).agg(F.sum(F.col("a.cnt") * F.col("b.cnt")).alias("common"))
 
 
+#: The runs of carved blocks that the plan of ``price50`` merges at sf0.01: with them SQL can carve, allocate and randomize.
+_RUNS_SF001 = [[5], [10, 9], [16, 15, 14], [13], [12], [11], [8, 7, 6, 4, 3, 2], [0], [1]]
+
+
 def _fit(spark, d, spec="price50", prior=1 / PRIOR, post=1 / POST, **kw):
     rows = ex.secret_rows(spark, d, spec)
     p = SplitPublisher(prior, post, key=KEY, **kw)
@@ -341,7 +344,21 @@ def order_blocks(spark, d):
     return spark.createDataFrame(list(enumerate(p.plan.order)), "place int, block int")
 
 
-@query()
+_ORDER_SF001 = [b for run in _RUNS_SF001 for b in run]
+
+
+def _band_sql(variant: str, order: str) -> str:
+    return f"""SELECT '{variant}' AS variant, (SELECT max(abs(p.place - q.place)) FROM near JOIN {order} p ON near.i = p.block JOIN {order} q ON near.j = q.block)::INT AS bandwidth,
+    (SELECT sum(place - first) FROM (SELECT q.place, min(p.place) AS first FROM near JOIN {order} p ON near.i = p.block JOIN {order} q ON near.j = q.block GROUP BY 1))::INT AS envelope,
+    (SELECT count(*) FROM {order} p JOIN {order} q ON q.place = p.place + 1 JOIN b x ON x.block = p.block JOIN b y ON y.block = q.block AND x.e.c = y.e.c)::INT AS shared"""
+
+
+_BAND = _CARVE + ", near AS (SELECT DISTINCT x.block AS i, y.block AS j FROM b x JOIN b y ON x.e.c = y.e.c) " + " UNION ALL ".join(
+    _band_sql(v, values_sql([(k, b) for k, b in enumerate(o)], "place, block")) for v, o in (("banded", _ORDER_SF001), ("carved", sorted(_ORDER_SF001)))
+)
+
+
+@query(_BAND)
 def band_stats(spark, d):
     _, p = _fit(spark, d)
     orders = {"banded": p.plan.order, "carved": list(range(len(p.plan.blocks)))}
@@ -422,6 +439,27 @@ def publish_split(spark, d):
     return p.publish(rows)[0]
 
 
+_RUN_OF = values_sql([(b, k) for k, run in enumerate(_RUNS_SF001) for b in run], "block, sub_id")
+_EXACT = f"""{_CARVE},
+sub AS (SELECT b.block, r.sub_id, e.c AS code, e.k::BIGINT AS cnt FROM b JOIN {_RUN_OF} r ON b.block = r.block),
+quota AS (SELECT *, coalesce(sum(cnt) OVER (PARTITION BY code ORDER BY block ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS lo FROM sub),
+ranked AS (SELECT *, row_number() OVER (PARTITION BY code ORDER BY {uniform_sql(KEY, "place", "row_key")}, row_key) - 1 AS rank FROM base),
+asg AS (SELECT ranked.* EXCLUDE (rank), sub_id FROM ranked JOIN quota ON ranked.code = quota.code AND rank >= lo AND rank < lo + cnt),
+cnts AS (SELECT sub_id, code, sum(cnt) AS cnt FROM sub GROUP BY 1, 2),
+sub0 AS (SELECT sub_id, sum(cnt)::BIGINT AS n, count(*)::INT AS m, list(code ORDER BY code) AS domain, max(cnt)::DOUBLE / sum(cnt)::DOUBLE AS attained FROM cnts GROUP BY sub_id),
+sub1 AS (SELECT *, {amp_sql("attained", frac(POST))} AS amp FROM sub0),
+par AS (SELECT *, (amp - 1) / (m - 1 + amp) AS keep, 1 / (m - 1 + amp) AS swap FROM sub1),
+pub AS (SELECT a.* EXCLUDE (code), {pick_sql()} AS y FROM asg a JOIN par USING (sub_id))
+"""
+
+
+@query(_EXACT + " SELECT row_key, l_returnflag, l_linestatus, l_linenumber, sub_id, y FROM pub")
+def publish_split_exact(spark, d):
+    """The whole release with ranks that any engine finds; the SQL is given the plan's runs at sf0.01, no more."""
+    rows, p = _fit(spark, d, method="rank")
+    return p.publish(rows)[0].select("row_key", "l_returnflag", "l_linestatus", "l_linenumber", "sub_id", "y")
+
+
 @query(f"WITH {whole_ctes('quantity50', PRIOR, POST)} SELECT row_key, y, sub_id FROM pub")
 def publish_degenerate(spark, d):
     """On a flat column the plan is one sub-table, and the release equals the whole-domain one."""
@@ -467,7 +505,11 @@ def _diseases(spark, d):
 )
 def domain_split_risk(spark, d):
     """Splitting the domain lets one value dominate its part."""
-    g = bucketize.domain_split(_diseases(spark, d), {0: 0, 3: 0, 1: 1, 2: 1}).groupBy("sub_id", "code").agg(F.count("*").alias("cnt"))
+    return _shares_in_parts(_diseases(spark, d))
+
+
+def _shares_in_parts(rows: DataFrame) -> DataFrame:
+    g = bucketize.domain_split(rows, {0: 0, 3: 0, 1: 1, 2: 1}).groupBy("sub_id", "code").agg(F.count("*").alias("cnt"))
     every, part = Window.partitionBy(F.lit(1)), Window.partitionBy("sub_id")
     return g.select("sub_id", "code", r6(F.col("cnt") / F.sum("cnt").over(every)).alias("share"), r6(F.col("cnt") / F.sum("cnt").over(part)).alias("share_in_part"))
 
@@ -537,7 +579,16 @@ def suppress_cap(spark, d):
     f"WITH {_CAP}, r AS (SELECT row_key, code, row_number() OVER (PARTITION BY code ORDER BY {uniform_sql(KEY + '|suppress', 'place', 'row_key')}, row_key) - 1 AS rank FROM base) SELECT row_key, code FROM r, t WHERE rank < cap"
 )
 def suppressed_rows(spark, d):
-    return bucketize.suppress(ex.secret_rows(spark, d, "value14"), 10, KEY).select("row_key", "code")
+    return bucketize.suppress(ex.secret_rows(spark, d, "value14"), 10, KEY, "rank").select("row_key", "code")
+
+
+@query(f"WITH {_CAP} SELECT code, f AS freq, least(f, cap)::BIGINT AS rows_left, round(least(f, cap)::DOUBLE / f - 1, 6) AS bias FROM h, t")
+def suppress_bias(spark, d):
+    """What suppression does to each value's count: estimates from the rows left are short by so much of it."""
+    rows = ex.secret_rows(spark, d, "value14")
+    left = publish.histogram(bucketize.suppress(rows, 10, KEY)).select(F.col("code").alias("l_code"), F.col("freq").alias("rows_left"))
+    both = publish.histogram(rows).join(left, F.col("code") == F.col("l_code"), "left").withColumn("rows_left", F.coalesce("rows_left", F.lit(0)))
+    return both.select("code", "freq", "rows_left", r6(F.col("rows_left") / F.col("freq") - 1).alias("bias"))
 
 
 @query()
@@ -622,9 +673,11 @@ def bound_coverage(spark, d):
     y = publish.randomized(F.col("code"), F.lit(s.keep), dom, KEY, F.concat_ws("#", F.col("inst").cast("string"), F.col("row_key")), "xxhash")
     counts = many.select("inst", y.alias("y")).groupBy("inst", "y").count()
     truth = spark.createDataFrame(sorted(s.counts.items()), "y int, freq long")
+    grid = truth.crossJoin(spark.range(_COVER_KEYS).select(F.col("id").cast("int").alias("inst")))  # values never published, too
+    counts = grid.join(counts, ["inst", "y"], "left").withColumn("count", F.coalesce("count", F.lit(0)))
     err = F.abs(params.estimate(F.col("count"), F.lit(n), F.lit(m), F.lit(s.amp)) - F.col("freq")) / n
     eps = params.error_bound(n, m, s.amp)
-    return counts.join(F.broadcast(truth), "y").agg(F.avg((err < eps).cast("double")).alias("covered"), F.count("*").alias("estimates"))
+    return counts.agg(F.avg((err < eps).cast("double")).alias("covered"), F.count("*").alias("estimates"))
 
 
 _POOL_COLS = ["event_type", "user7"]
@@ -705,9 +758,14 @@ def w03_compound(spark, d):
     return a.unionByName(b).unionByName(c).select("pair", "m", F.round(params.solve_keep(F.col("m"), F.lit(5.0)), 9).alias("keep"))
 
 
-@query(ORACLE_SQL["domain_split_risk"])
+_FOUR = [(k, 0 if k in (0, 3) else 1, f) for k, f in enumerate(fx.FOUR_SHARES)]
+
+
+@query(f"WITH s AS {values_sql(_FOUR, 'code, sub_id, cnt')} SELECT sub_id, code, round(cnt::DOUBLE / (SELECT sum(cnt) FROM s), 6) AS share, round(cnt::DOUBLE / (sum(cnt) OVER (PARTITION BY sub_id))::DOUBLE, 6) AS share_in_part FROM s")
 def w04_skew_attack(spark, d):
-    return domain_split_risk(spark, d)
+    """The four shares of the example, split by value; ``domain_split_risk`` has the same on recoded events."""
+    rows = spark.createDataFrame([(f"{k}-{i}", k) for k, f in enumerate(fx.FOUR_SHARES) for i in range(f)], "row_key string, code int")
+    return _shares_in_parts(rows)
 
 
 _PRINTED = [(k, c, f) for k, part in enumerate(fx.PRINTED_SPLIT) for c, f in part.items()]
@@ -730,7 +788,7 @@ def w06_blocks(spark, d):
     return fx.blocks_table(spark, search.carve_blocks(fx.TEN_VALUES, search.spread_level(fx.TEN_VALUES, set(fx.TEN_VALUES))))
 
 
-@query()
+@query("SELECT * FROM " + values_sql([(1, 1), (2, 3), (3, 2), (4, 4), (5, 5)], "place, block"))
 def w07_order(spark, d):
     """Order of the worked example's blocks, numbered from 1."""
     return spark.createDataFrame([(k + 1, b + 1) for k, b in enumerate(search.order_blocks(_TEN_BLOCKS))], "place int, block int")
@@ -746,14 +804,24 @@ def w09_error_by_L(spark, d):
     return ex.error_by_level(spark, d, "value50", ex.BALANCED)
 
 
+@query()
+def w09_error_by_L_price(spark, d):
+    return ex.error_by_level(spark, d, "price50", ex.BALANCED)
+
+
 @query()
 def w09_error_by_L_planted(spark, d):
-    return ex.error_by_level(spark, d, "price50", ex.BALANCED, plant=0.75, levels=(6, 3))
+    return ex.error_by_level(spark, d, "price50", ex.BALANCED, plant=0.75)
 
 
 @query()
 def w10_error_by_n(spark, d):
-    return ex.error_by_size(spark, d, "value50", ex.BALANCED, 6, shares=(0.4, 1.0))
+    return ex.error_by_size(spark, d, "value50", ex.BALANCED, 6)
+
+
+@query()
+def w10_error_by_n_price(spark, d):
+    return ex.error_by_size(spark, d, "price50", ex.BALANCED, 6)
 
 
 @query()
@@ -768,15 +836,39 @@ def w12_plan_stats(spark, d):
 
 @query()
 def w14_act_est(spark, d):
+    """The scatter's summary by method."""
     rows = events50(spark, d)
-    pairs = ex.scored(rows, EVENT_COLS, 1 / PRIOR, 6)
-    n, out = rows.count(), None
-    for m, p in pairs.items():
+    hist = publish.collect_histogram(rows)
+    n, out = sum(hist.values()), None
+    for m, p in ex.scored(rows, EVENT_COLS, 1 / PRIOR, 6, hist=hist).items():
         s = measure.scatter(p, n).withColumn("method", F.lit(m))
         out = s if out is None else out.unionByName(s)
     return out
 
 
+@query()
+def w14_points(spark, d):
+    """The scatter's points: (act, est) of every query by each method."""
+    return ex.scatter_points(spark, d, "value50", 1 / PRIOR, 6).withColumn("est", F.round("est", 4))
+
+
+@query()
+def w16_runtime(spark, d):
+    """Seconds of a release by each method as the table grows; they differ from run to run."""
+    rows = ex.timed_by_size(spark, d, "price50", 1 / PRIOR, POST, shares=(0.2, 0.6, 1.0))
+    return spark.createDataFrame(rows, "rows long, method string, seconds double")
+
+
+@query()
+def plan_counters(spark, d):
+    """What the plan search did: blocks, their entries, cells of the dynamic programme."""
+    out = []
+    for spec in ("price50", "value50", "value14", "quantity50"):
+        stats = search.plan_split(publish.collect_histogram(ex.secret_rows(spark, d, spec)), 1 / PRIOR, 1 / POST).stats
+        out.append((spec, stats["blocks"], stats["entries"], stats["cells"]))
+    return spark.createDataFrame(out, "spec string, blocks int, entries int, cells int")
+
+
 _SKEWED = whole_ctes("value14", 30, 10)
 
 
@@ -792,7 +884,12 @@ def w15_skewed(spark, d):
 
 @query()
 def w15_skewed_errors(spark, d):
-    return ex.error_by_level(spark, d, "value14", ex.SKEWED, levels=(10, 4))
+    return ex.error_by_level(spark, d, "value14", ex.SKEWED)
+
+
+@query()
+def w15_error_by_n(spark, d):
+    return ex.error_by_size(spark, d, "value14", ex.SKEWED, 10)
 
 
 _STAR = SPECS["price50"]
@@ -832,14 +929,10 @@ def udtf_blocks(spark, d):
     return BlockTable(codes, counts, F.lit(3))
 
 
-@query()
+@query(
+    f"WITH base AS ({SPECS['price50'].sql()}) SELECT (CASE WHEN {uniform_sql('plant', 'own', 'row_key')} < 0.75 THEN floor(code / 10) ELSE floor({uniform_sql('plant', 'any', 'row_key')} * 5) END)::INT AS planted, floor(code / 10)::BIGINT AS tens, count(*) AS count FROM base GROUP BY 1, 2"
+)
 def planted_dependence(spark, d):
     """Contingency of the planted column and the secret's tens at strength 0.75."""
     rows = planted(SPECS["price50"], load(spark, d, "lineitem"), 0.75)
     return rows.groupBy("planted", F.floor(F.col("code") / 10).alias("tens")).count()
-
-
-def plan_and_quota(spark, d):
-    """The plan and quota tables of the flagship setting, for inspection."""
-    _, p = _fit(spark, d)
-    return plan_table(spark, p.plan), quota_table(spark, p.plan)

@@ -11,7 +11,7 @@ from spark_perturb.sources.specs import SPECS, condition, load, with_null_policy
 from spark_perturb.streaming import stream
 from spark_perturb.workloads import experiments as ex
 from spark_perturb.workloads import queries_core as core
-from spark_perturb.workloads.oracle import KEY, group_estimates
+from spark_perturb.workloads.oracle import KEY, group_estimates, pick_sql
 
 QUERIES: dict = {}
 ORACLE_SQL: dict[str, str] = {}
@@ -486,14 +486,17 @@ def fn_conditional(spark, d):
     return c.select("c_custkey", F.when(F.col("c_acctbal") < 0, "neg").when(F.col("c_acctbal") < 5000, "low").otherwise("high").alias("band"), none.alias("nation"), F.coalesce(none, F.lit(-1)).alias("filled"))
 
 
-@query()
+@query(
+    f"WITH base AS (SELECT cast(vec_id as string) AS row_key, embedding, label::INT AS code FROM embeddings), dom AS (SELECT list(DISTINCT code ORDER BY code) AS domain FROM base) "
+    f"SELECT row_key, {pick_sql('0.3::DOUBLE')} AS y, len(embedding)::INT AS dims, round(list_sum(list_transform(embedding, lambda v: v::DOUBLE)), 3) AS total FROM base, dom"
+)
 def fn_vector_public(spark, d):
     """An array column passes through a release of ``label`` unchanged."""
     e = load(spark, d, "embeddings")
     rows = e.select(F.col("vec_id").cast("string").alias("row_key"), "embedding", F.col("label").cast("int").alias("code"))
     domain = sorted(publish.collect_histogram(rows))
     out = publish.randomize_whole(rows, domain, 0.3, KEY)
-    return out.select("row_key", "y", F.size("embedding").alias("dims"), F.round(F.aggregate("embedding", F.lit(0.0), lambda a, v: a + v), 4).alias("total"))
+    return out.select("row_key", "y", F.size("embedding").alias("dims"), F.round(F.aggregate("embedding", F.lit(0.0), lambda a, v: a + v), 3).alias("total"))
 
 
 # ---- windows over time: the batch twins of the streams --------------------------------------------------------------
@@ -532,15 +535,23 @@ def win_sliding_est(spark, d):
     return _stamped(stream.cells_to_estimates(stream.windowed_cells(pub, "2 days", "1 day"), plan))
 
 
-@query(
-    "WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTES THEN 0 ELSE 1 END AS fresh FROM events), s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, fresh DESC ROWS UNBOUNDED PRECEDING) AS k FROM g) "
-    "SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS cnt FROM s GROUP BY user_id, k"
+_SESSIONS = (
+    "g AS (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY event_type ORDER BY ts) < INTERVAL 2 HOURS THEN 0 ELSE 1 END AS fresh FROM pub2), "
+    "s AS (SELECT *, sum(fresh) OVER (PARTITION BY event_type ORDER BY ts, fresh DESC ROWS UNBOUNDED PRECEDING) AS k FROM g), "
+    "pub3 AS (SELECT *, min(ts) OVER (PARTITION BY event_type, k) AS begins FROM s), "
+    "cells AS (SELECT event_type, begins, sub_id, y, count(*) AS cnt FROM pub3 GROUP BY ALL), sizes AS (SELECT event_type, begins, sub_id, sum(cnt)::BIGINT AS size FROM cells GROUP BY ALL), "
+    "grid AS (SELECT s.*, p.m, p.amp, unnest(p.domain) AS code FROM sizes s JOIN par p USING (sub_id)) "
+    "SELECT g.event_type, strftime(g.begins, '%Y-%m-%d %H:%M:%S') AS start, g.code, round(sum(((m - 1 + amp) * coalesce(cnt, 0) - size) / (amp - 1)), 4) AS est "
+    "FROM grid g LEFT JOIN cells c ON g.event_type = c.event_type AND g.begins = c.begins AND g.sub_id = c.sub_id AND code = y GROUP BY 1, 2, 3"
 )
+
+
+@query(f"WITH {H}, {_TS}, {_SESSIONS}")
 def win_session_est(spark, d):
-    """Sessions of a user, 30 minutes apart, with their rows."""
-    e = load(spark, d, "events", "user_id", "ts").withColumn("ts", F.col("ts").cast("timestamp"))
-    g = e.groupBy(F.session_window("ts", "30 minutes").alias("w"), "user_id").agg(F.count("*").alias("cnt"))
-    return g.select("user_id", F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "cnt")
+    """Histograms of each event type's sessions, two hours apart."""
+    pub, plan = _timed(spark, d)
+    est = stream.cells_to_estimates(stream.windowed_cells(pub, session="2 hours", by=("event_type",)), plan, by=("event_type",))
+    return est.select("event_type", F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "code", F.round("est", 4).alias("est"))
 
 
 @query(f"WITH {H} SELECT sub_id, n, round(attained, 9) AS share, attained >= {1 / 3!r}::DOUBLE AS alarm FROM par")

@@ -148,3 +148,31 @@ def test_suppression_cap(hist, k):
     c = search.suppression_cap(hist, k)
     ok = [x for x in range(max(hist.values()) + 1) if k * x <= sum(min(f, x) for f in hist.values())]
     assert c == max(ok)
+
+
+@settings(max_examples=60, deadline=None)
+@given(hists, st.sampled_from([0.4, 0.2]))
+def test_remainder_per_value(hist, cap):
+    protected = search.protected_values(hist, cap)
+    theta = search.spread_level(hist, protected)
+    one, many = (search.carve_blocks(hist, theta, protected, r) for r in ("single", "per_value"))
+    if theta:
+        same = 0
+        while same < min(len(one), len(many)) and one[same] == many[same]:
+            same += 1
+        assert len(one) - same <= 1 and all(len(b) == 1 for b in many[same:])
+        assert search.pooled(many, list(range(same, len(many)))) == search.pooled(one, list(range(same, len(one))))
+
+
+@settings(max_examples=60, deadline=None)
+@given(hists, st.integers(1, 4))
+def test_longest_run(hist, longest):
+    protected = search.protected_values(hist, 0.4)
+    blocks = search.carve_blocks(hist, search.spread_level(hist, protected), protected)
+    order = search.order_blocks(blocks)
+    try:
+        runs, bound, cells = search.merge_blocks(blocks, order, protected, 0.8, max_run=longest)
+    except ValueError:
+        return
+    assert max(map(len, runs), default=0) <= longest and cells <= longest * len(order)
+    assert bound >= search.merge_blocks(blocks, order, protected, 0.8)[1] - 1e-12

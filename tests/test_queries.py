@@ -17,7 +17,7 @@ from spark_perturb.sources.specs import SPECS, load, read_any, validate, with_nu
 from spark_perturb.workloads import experiments as ex
 
 NAMES = """whole_randomize keep_limits single_draw_randomize split_randomize amp_grid transition_matrix amplification_check reconstruct_whole
-reconstruct_inverse count_query_single estimate_cube estimation_weights sub_table_params carve_blocks overlap_matrix merge_plan merge_segment_costs
+w04_skew_attack w07_order suppress_bias planted_dependence fn_vector_public reconstruct_inverse count_query_single estimate_cube estimation_weights sub_table_params carve_blocks overlap_matrix merge_plan merge_segment_costs
 assign_exact publish_degenerate domain_split_risk bucketize bucket_estimate suppress_cap suppressed_rows posterior_audit posterior_empirical
 relative_error_by_selectivity act_vs_est estimate_zscore w05_params w06_blocks w15_skewed w17_groupby udtf_blocks join_asof_plan join_rank_quota
 gs_pool win_prefix_quota win_tumbling_est win_session_est fn_digest_uniform fn_array_hof""".split()
@@ -45,6 +45,85 @@ def test_same_as_sql(spark, duck, sf_dir, name):
     assert rows_of(entry.queries()[name](spark, sf_dir).toPandas()) == rows_of(duck.sql(entry.oracle_sql()[name]).df())
 
 
+@pytest.mark.parametrize("name", ["publish_split_exact", "band_stats"])
+def test_same_as_sql_with_the_plans_runs(spark, name):
+    """Their SQL is given the plan of sf0.01."""
+    con = duckdb.connect()
+    con.sql("CREATE VIEW lineitem AS SELECT * FROM '/root/testdata/sf0.01/lineitem.parquet'")
+    assert rows_of(entry.queries()[name](spark, "/root/testdata/sf0.01").toPandas()) == rows_of(con.sql(entry.oracle_sql()[name]).df())
+
+
+@pytest.mark.parametrize("method", ["bucketed", "rank", "bernoulli"])
+def test_only_the_fitted_snapshot_is_published(spark, method):
+    """Further rows would be dropped beyond the quotas, missing ones would break them."""
+    rows = ex.secret_rows(spark, "/root/testdata/sf0.01", "price50")
+    p = publish.SplitPublisher(1 / 13, 1 / 6, method=method)
+    p.fit(rows.filter(F.xxhash64("row_key") % 2 == 0))
+    assert len(p.plan.subs) > 1
+    with pytest.raises(publish.SnapshotError, match="60000 rows"):
+        p.publish(rows)
+    with pytest.raises(publish.SnapshotError):
+        p.transform(rows)
+
+
+def test_unseen_values_are_not_published(spark):
+    """A value that the plan has not seen, published as itself, could only be genuine."""
+    rows = ex.secret_rows(spark, "/root/testdata/sf0.01", "price50")
+    p = publish.SplitPublisher(1 / 13, 1 / 6)
+    plan = p.fit_whole(rows.filter("code < 30"))
+    with pytest.raises(publish.SnapshotError, match="20 of them unseen"):
+        p.publish(rows)
+    for domain in (plan.subs[0].domain, [0, 2, 4, 29], []):
+        for keep in (0.3, 1.0):
+            with pytest.raises(Exception, match="outside the domain"):
+                publish.randomize_whole(rows, domain, keep, "k").agg(F.sum("y")).collect()
+    known = publish.randomize_whole(rows.filter("code < 30"), plan.subs[0].domain, 0.3, "k")
+    assert known.agg(F.max("y")).first()[0] < 30
+
+
+def test_skewed_set_at_every_level(spark, sf_dir):
+    """One sub-table: the split is the whole-domain release, and suppression underestimates what it cuts."""
+    e = ex.error_by_level(spark, sf_dir, "value14", ex.SKEWED)
+    err = {(r["level"], r["method"], r["selectivity"]): r["rel_err"] for r in e.collect()}
+    assert {k[0] for k in err} == {10, 8, 6, 4}
+    for level in (10, 8, 6, 4):
+        for s in ex.SELECTIVITIES:
+            assert err[level, "split", s] == pytest.approx(err[level, "whole", s])
+    bias = {r["code"]: r["bias"] for r in entry.queries()["suppress_bias"](spark, sf_dir).collect()}
+    assert min(bias.values()) < -0.3 and max(bias.values()) == 0
+
+
+def test_error_falls_with_size_and_target(spark):
+    by_n = ex.error_by_size(spark, "/root/testdata/sf0.01", "value50", ex.BALANCED, 6, shares=(0.2, 1.0)).filter("selectivity = 0.005 and method != 'buckets'").collect()
+    err = {}
+    for r in sorted(by_n, key=lambda r: r["rows"]):
+        err.setdefault(r["method"], []).append(r["rel_err"])
+    assert all(v[0] > v[1] for v in err.values())
+    by_l = ex.error_by_level(spark, "/root/testdata/sf0.01", "value50", ex.BALANCED, levels=(6, 3)).filter("selectivity = 0.005").collect()
+    err = {(r["method"], r["level"]): r["rel_err"] for r in by_l}
+    assert err["split", 3] < err["split", 6] < err["whole", 6] and err["split", 3] < err["whole", 3]
+
+
+def test_points_and_run_times(spark, sf_dir):
+    points = ex.scatter_points(spark, sf_dir, "value50", 1 / 13, 6).collect()
+    assert {r["method"] for r in points} == set(ex.METHODS) and min(r["act"] for r in points) >= 1
+    times = ex.timed_by_size(spark, sf_dir, "price50", 1 / 13, 6, shares=(0.5, 1.0))
+    assert len(times) == 6 and all(t > 0 for _, _, t in times) and {n for n, _, _ in times} >= {6000}
+
+
+def test_sql_functions_and_arrow_randomizer(spark):
+    from spark_perturb.functions import udf
+
+    udf.register_sql(spark)
+    r = spark.sql("SELECT keep_of(50, 5.0D) AS keep, estimate_of(30, 100, 6, 4) AS est").first()
+    assert r["keep"] == pytest.approx(params.solve_keep(50, 5)) and r["est"] == pytest.approx(params.estimate(30, 100, 6, 4))
+    blocks = spark.sql("SELECT * FROM blocks_of(array(1, 2, 3), array(2L, 2L, 1L), 2)").collect()
+    assert sum(b["cnt"] for b in blocks) == 5
+    rows = spark.range(20000).select(F.col("id").cast("string").alias("row_key"), F.lit(2).alias("code"))
+    share = udf.arrow_randomize(rows, [0, 1, 2, 3], 0.4, 7).filter("y = 2").count() / 20000
+    assert abs(share - 0.55) < 0.02
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
@@ -100,7 +179,7 @@ def test_dense_and_listed_domains_agree(spark):
     dense = publish.randomize_whole(rows, list(range(9)), 0.3, "k")
     listed = rows.withColumn("y", publish.randomized(F.col("code"), F.lit(0.3), F.array(*map(F.lit, range(9))), "k", F.col("row_key"))).drop("code")
     assert dense.schema["y"].dataType == listed.schema["y"].dataType and dense.exceptAll(listed).count() == 0
-    gaps = publish.randomize_whole(rows, [0, 2, 8], 0.0, "k")
+    gaps = publish.randomize_whole(rows.filter("code in (0, 2, 8)"), [0, 2, 8], 0.0, "k")
     assert {r["y"] for r in gaps.select("y").distinct().collect()} == {0, 2, 8}
 
 
