@@ -27,6 +27,7 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def table_path(spark: SparkSession, name: str) -> str:
+    """A path in the shared folder that no other table has."""
     return f"{shared_dir(spark)}/spark_perturb/{name}-{uuid.uuid4().hex}"
 
 
@@ -37,7 +38,18 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def removed(*tables: DataFrame) -> None:
+    """Deletes tables of :func:`written` that nothing reads again; on any file system that Spark writes to."""
+    for df in tables:
+        for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+            if "/spark_perturb/" not in folder:
+                raise ValueError(f"not a table of the operators: {folder}")
+            path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(folder)
+            path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """A given table."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

@@ -12,42 +12,52 @@ from spark_perturb.llm.common import read
 
 
 def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, held_out, score, predicted of every document. Nulls, empty and repeated rows: as the operator says."""
     return quality.quality_report(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
 
 
 def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, size, source_size, target, taken of every document. Nulls, empty and repeated rows: as the operator says."""
     return mixing.mix_report(read(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
 def op3_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's place in 24 shards, of the written shards read back. Nulls, empty and repeated rows: as the operator says."""
     return sharding.shard_report(read(spark, sf_dir, "documents"))
 
 
 def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, fingerprint, component_id of every document. Nulls, empty and repeated rows: as the operator says."""
     return simhash.simhash_report(read(spark, sf_dir, "documents"))
 
 
 def op5_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """vec_id, n_links, component_id, kept of every vector. Nulls, empty and repeated rows: as the operator says."""
     return embed_dedup.embedding_report(read(spark, sf_dir, "embeddings"))
 
 
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every piece of every document and its place in a sequence. Nulls, empty and repeated rows: as the operator says."""
     return packing.pack(read(spark, sf_dir, "documents"))
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, held_out, score, predicted of every document. Nulls, empty and repeated rows: as the operator says."""
     return toxicity.toxicity_report(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
 
 
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, keep_id, group_size, kept, text_sha256 of every document. Nulls, empty and repeated rows: as the operator says."""
     return exact_dedup.dedup_report(read(spark, sf_dir, "documents"))
 
 
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every page's capture, written to archives and read back. Nulls, empty and repeated rows: as the operator says."""
     return warc.warc_report(read(spark, sf_dir, "pages"))
 
 
 def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Token counts of every document before and after the script's edits. Nulls, empty and repeated rows: as the operator says."""
     return token_counts.counts(read(spark, sf_dir, "documents"))
 
 
