@@ -76,6 +76,30 @@ def bucket_cube(public_rows: DataFrame, counts: DataFrame, cols: list[str], max_
     return sets.join(sized, "bucket").groupBy("gid", *cols, "code").agg(F.sum(F.col("rows") * F.col("cnt") / F.col("size")).alias("est"))
 
 
+def rolled_up(rows: DataFrame, widths: dict[str, int]) -> DataFrame:
+    """``rows`` with numeric public columns generalized to the lower edge of their interval of the given width."""
+    return rows.withColumns({c: (F.floor(F.col(c) / w) * w).cast("int") for c, w in widths.items()})
+
+
+def rolled_up_groups(rows: DataFrame, cols: list[str], widths: dict[str, int], diversity: int) -> DataFrame:
+    """(columns, n, top, eligible): the groups that generalization makes, and whether no value has over one row in
+    ``diversity`` in them. Rows are summed up to cells before they meet in groups, so a large group is no single task."""
+    cells = rolled_up(rows, widths).groupBy(*cols, "code").agg(F.count("*").alias("cnt"))
+    return cells.groupBy(*cols).agg(F.sum("cnt").alias("n"), F.max("cnt").alias("top")).withColumn("eligible", F.col("top") * diversity <= F.col("n"))
+
+
+def rolled_up_estimates(rows: DataFrame, cols: list[str], widths: dict[str, int]) -> DataFrame:
+    """(columns, code, est): counts of the original cells as a reader of the generalized table would guess them, spread
+    evenly over each interval. A null column is a cell of its own."""
+    cells = rolled_up(rows, widths).groupBy(*cols, "code").agg(F.count("*").cast("double").alias("est"))
+    for c, w in widths.items():
+        if w > 1:
+            known = F.col(c).isNotNull()
+            cells = cells.withColumn("est", F.when(known, F.col("est") / w).otherwise(F.col("est")))
+            cells = cells.withColumn(c, F.explode(F.when(known, F.sequence(F.col(c), F.col(c) + (w - 1))).otherwise(F.array(F.lit(None).cast("int")))))
+    return cells.select(*cols, "code", "est")
+
+
 def domain_split(rows: DataFrame, parts: dict[int, int]) -> DataFrame:
     """``rows`` with sub_id by a split of the domain itself: unsafe, as a part can be dominated by one value."""
     expr = F.create_map(*(F.lit(x) for kv in parts.items() for x in kv))

@@ -314,8 +314,32 @@ def carve_blocks(spark, d):
     return fx.blocks_table(spark, search.carve_blocks(h, search.spread_level(h, set(h))))
 
 
-@query()
+_TOTAL = "(-list_sum(list_transform({0}, lambda x: x.k)))::BIGINT"
+_FILL = "least(-x.k, greatest(0, lack - coalesce(-list_sum(list_transform(other[1:i - 1], lambda y: y.k)), 0)))::BIGINT"
+_CARVE_PARTIAL = f"""
+WITH RECURSIVE base AS ({SPECS["value50"].sql()}), hist AS (SELECT code, count(*) AS freq FROM base GROUP BY 1),
+marked AS (SELECT -freq AS k, code AS c, freq::DOUBLE / (SELECT sum(freq) FROM hist)::DOUBLE <= {frac(20)} + 1e-12 AS keep FROM hist),
+s AS (SELECT list_sort(coalesce(list({{'k': k, 'c': c}}) FILTER (keep), [])) AS live, list_sort(coalesce(list({{'k': k, 'c': c}}) FILTER (NOT keep), [])) AS other, (sum(-k) // max(-k) FILTER (keep))::BIGINT AS theta FROM marked),
+r AS (
+  SELECT 0 AS block, live, other, theta, list_filter(live, lambda x: false) AS taken FROM s
+  UNION ALL
+  SELECT block + 1,
+    CASE WHEN fits THEN list_sort(list_filter(list_concat(list_transform(live[1:g], lambda x: {{'k': x.k + h, 'c': x.c}}), live[g + 1:]), lambda x: x.k < 0)) ELSE list_filter(live, lambda x: false) END,
+    CASE WHEN fits THEN list_sort(list_filter(list_transform(other, lambda x, i: {{'k': x.k + {_FILL}, 'c': x.c}}), lambda x: x.k < 0)) ELSE list_filter(other, lambda x: false) END,
+    theta,
+    CASE WHEN fits THEN list_filter(list_concat(list_transform(live[1:g], lambda x: {{'k': h, 'c': x.c}}), list_transform(other, lambda x, i: {{'k': {_FILL}, 'c': x.c}})), lambda x: x.k > 0)
+      ELSE list_transform(list_concat(live, other), lambda x: {{'k': -x.k, 'c': x.c}}) END
+  FROM (SELECT *, len(live) > 0 AND h > 0 AND lack <= spare AS fits
+        FROM (SELECT *, (theta - g) * h AS lack, coalesce({_TOTAL.format("other")}, 0) AS spare
+              FROM (SELECT *, least(-live[g].k, {_TOTAL.format("list_concat(live, other)")} // theta - coalesce(-live[g + 1].k, 0)) AS h
+                    FROM (SELECT *, least(theta, len(live))::BIGINT AS g FROM r WHERE len(live) + len(other) > 0))))),
+b AS (SELECT (block - 1)::INT AS block, unnest(taken) AS e FROM r WHERE block > 0)
+"""
+
+
+@query(_CARVE_PARTIAL + _BLOCKS)
 def carve_blocks_partial(spark, d):
+    """Blocks where values over a prior cap of 1/20 need no protection and fill blocks up."""
     h = publish.collect_histogram(events50(spark, d))
     p = search.protected_values(h, 1 / 20)
     return fx.blocks_table(spark, search.carve_blocks(h, search.spread_level(h, p), p))
@@ -564,6 +588,24 @@ def eligibility(spark, d):
     return h.select(levels, "n", "top").withColumn("eligible", F.col("top") * F.col("diversity") <= F.col("n"))
 
 
+_ROLLED = f"WITH base AS ({SPECS['value50'].sql()}), c AS (SELECT event_type, user7 // 4 * 4 AS user7, hour_band // 2 * 2 AS hour_band, code, count(*) AS cnt FROM base GROUP BY 1, 2, 3, 4) "
+_WIDTHS = {"user7": 4, "hour_band": 2}
+
+
+@query(_ROLLED + f"SELECT event_type, user7, hour_band, sum(cnt)::BIGINT AS n, max(cnt)::BIGINT AS top, max(cnt) * {POST} <= sum(cnt) AS eligible FROM c GROUP BY 1, 2, 3")
+def rolled_up_groups(spark, d):
+    """Generalized public columns: the groups they make and whether those are diverse enough."""
+    return bucketize.rolled_up_groups(events50(spark, d), EVENT_COLS, _WIDTHS, POST)
+
+
+@query(
+    _ROLLED + "SELECT event_type, (user7 + a)::INT AS user7, (hour_band + b)::INT AS hour_band, code, round(cnt / 8.0::DOUBLE, 6) AS est FROM c, (SELECT unnest([0, 1, 2, 3]) AS a), (SELECT unnest([0, 1]) AS b)"
+)
+def rolled_up_estimate(spark, d):
+    """Counts of the original cells as the generalized table gives them."""
+    return bucketize.rolled_up_estimates(events50(spark, d), EVENT_COLS, _WIDTHS).withColumn("est", r6(F.col("est")))
+
+
 _CAP = f"base AS ({SPECS['value14'].sql()}), h AS (SELECT code, count(*) AS f FROM base GROUP BY 1), t AS (SELECT max(c) AS cap FROM (SELECT unnest(range(0, (SELECT max(f) + 1 FROM h)::BIGINT)) AS c) WHERE (SELECT sum(least(f, c)) FROM h) >= 10 * c)"
 
 

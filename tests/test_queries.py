@@ -18,7 +18,7 @@ from spark_perturb.workloads import experiments as ex
 
 NAMES = """whole_randomize keep_limits single_draw_randomize split_randomize amp_grid transition_matrix amplification_check reconstruct_whole
 w04_skew_attack w07_order suppress_bias planted_dependence fn_vector_public reconstruct_inverse count_query_single estimate_cube estimation_weights sub_table_params carve_blocks overlap_matrix merge_plan merge_segment_costs
-assign_exact publish_degenerate domain_split_risk bucketize bucket_estimate suppress_cap suppressed_rows posterior_audit posterior_empirical
+assign_exact publish_degenerate domain_split_risk carve_blocks_partial bucketize bucket_estimate rolled_up_groups rolled_up_estimate suppress_cap suppressed_rows posterior_audit posterior_empirical
 relative_error_by_selectivity act_vs_est estimate_zscore w05_params w06_blocks w15_skewed w17_groupby udtf_blocks join_asof_plan join_rank_quota
 gs_pool win_prefix_quota win_tumbling_est win_session_est fn_digest_uniform fn_array_hof""".split()
 
@@ -203,6 +203,15 @@ def test_buckets(spark):
     assert all(len(set(b)) == len(b) >= 3 for b in buckets)
 
 
+def test_roll_up_keeps_counts_and_nulls(spark):
+    rows = spark.createDataFrame([(0, 5), (1, 5), (3, 5), (7, 6), (None, 5)], "x int, code int")
+    got = {(r["x"], r["code"]): r["est"] for r in bucketize.rolled_up_estimates(rows, ["x"], {"x": 4}).collect()}
+    assert got == {(k, 5): 0.75 for k in range(4)} | {(k, 6): 0.25 for k in range(4, 8)} | {(None, 5): 1.0}
+    groups = {r["x"]: (r["n"], r["top"], r["eligible"]) for r in bucketize.rolled_up_groups(rows, ["x"], {"x": 8}, 2).collect()}
+    assert groups == {0: (4, 3, False), None: (1, 1, False)}
+    assert not bucketize.rolled_up_groups(rows.filter("false"), ["x"], {"x": 8}, 2).count()
+
+
 def test_bernoulli_is_audited(spark):
     rows = ex.secret_rows(spark, "/root/testdata/sf0.01", "price50")
     p = publish.SplitPublisher(1 / 13, 1 / 6, method="bernoulli")
