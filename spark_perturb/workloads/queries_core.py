@@ -871,6 +871,18 @@ def w11_keep_by_L(spark, d):
     return ex.keep_by_level(spark, d, "price50", ex.BALANCED)
 
 
+@query(
+    f"WITH {whole_ctes('price50', PRIOR, POST)}, l AS (SELECT unnest({list(ex.BALANCED['levels'])}) AS level), a AS (SELECT level, m, n, {amp_sql('attained', '(1.0::DOUBLE / level)')} AS amp FROM par, l) "
+    "SELECT level::INT AS level, n, m, round(amp, 6) AS amp, round((amp - 1) / (m - 1 + amp), 9) AS keep FROM a"
+)
+def w11_keep_whole(spark, d):
+    """The whole-domain rows of ``w11_keep_by_L``, which need no search."""
+    hist = publish.collect_histogram(ex.secret_rows(spark, d, "price50"))
+    subs = [(level, search.whole_plan(hist, 1 / PRIOR, 1 / level).subs[0]) for level in ex.BALANCED["levels"]]
+    table = [(level, sum(s.counts.values()), len(s.counts), s.amp, s.keep) for level, s in subs]
+    return spark.createDataFrame(table, "level int, n long, m int, amp double, keep double").withColumns({"amp": r6(F.col("amp")), "keep": F.round("keep", 9)})
+
+
 @query()
 def w12_plan_stats(spark, d):
     return ex.stats_by_size(spark, d, "value50", 1 / PRIOR, POST)

@@ -18,7 +18,7 @@ from spark_perturb.workloads import experiments as ex
 
 NAMES = """whole_randomize keep_limits single_draw_randomize split_randomize amp_grid transition_matrix amplification_check reconstruct_whole
 w04_skew_attack w07_order suppress_bias planted_dependence fn_vector_public reconstruct_inverse count_query_single estimate_cube estimation_weights sub_table_params carve_blocks overlap_matrix merge_plan merge_segment_costs
-assign_exact publish_degenerate domain_split_risk carve_blocks_partial bucketize bucket_estimate rolled_up_groups rolled_up_estimate suppress_cap suppressed_rows posterior_audit posterior_empirical
+assign_exact publish_degenerate domain_split_risk carve_blocks_partial w11_keep_whole bucketize bucket_estimate rolled_up_groups rolled_up_estimate suppress_cap suppressed_rows posterior_audit posterior_empirical
 relative_error_by_selectivity act_vs_est estimate_zscore w05_params w06_blocks w15_skewed w17_groupby udtf_blocks join_asof_plan join_rank_quota
 gs_pool win_prefix_quota win_tumbling_est win_session_est fn_digest_uniform fn_array_hof""".split()
 
