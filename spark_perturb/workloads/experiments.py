@@ -171,7 +171,8 @@ def timed_publish(spark: SparkSession, sf_dir: str, spec: str, prior_cap: float,
 
 def timed_by_size(spark: SparkSession, sf_dir: str, spec: str, prior_cap: float, level: int, shares: tuple[float, ...] = SAMPLES) -> list[tuple[int, str, float]]:
     """(rows, method, seconds) of a release, from the rows to the last published one, by each method as the table grows;
-    the whole-domain and the split releases with their fitting, the buckets with their histogram."""
+    the whole-domain and the split releases with their fitting, the buckets with their histogram. Each size is cached
+    first: a sample is a digest of every row of the whole table, which would be most of a small size's seconds."""
     whole, out = secret_rows(spark, sf_dir, spec), []
 
     def release(method: str, rows: DataFrame) -> None:
@@ -181,14 +182,16 @@ def timed_by_size(spark: SparkSession, sf_dir: str, spec: str, prior_cap: float,
         p.fit(rows) if method == "split" else p.fit_whole(rows)
         p.publish(rows)[0].write.format("noop").mode("overwrite").save()
 
-    release("split", sample(whole, shares[0]))  # compiles what all share
+    for method in METHODS:  # compiles what all share
+        release(method, sample(whole, shares[0]))
     for share in shares:
-        rows = sample(whole, share)
+        rows = sample(whole, share).persist()
         n = rows.count()
         for method in METHODS:
             t = time.perf_counter()
             release(method, rows)
             out.append((n, method, time.perf_counter() - t))
+        rows.unpersist()
     return out
 
 
