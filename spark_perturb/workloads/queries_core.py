@@ -16,6 +16,7 @@ from spark_perturb.plans import search
 from spark_perturb.sources.specs import SPECS, load, planted
 from spark_perturb.workloads import experiments as ex
 from spark_perturb.workloads import fixtures as fx
+from spark_perturb.workloads import plan_sql
 from spark_perturb.workloads.oracle import KEY, amp_sql, estimate_sql, frac, group_estimates, halves_ctes, pick_sql, values_sql, whole_ctes
 
 QUERIES: dict = {}
@@ -314,27 +315,7 @@ def carve_blocks(spark, d):
     return fx.blocks_table(spark, search.carve_blocks(h, search.spread_level(h, set(h))))
 
 
-_TOTAL = "(-list_sum(list_transform({0}, lambda x: x.k)))::BIGINT"
-_FILL = "least(-x.k, greatest(0, lack - coalesce(-list_sum(list_transform(other[1:i - 1], lambda y: y.k)), 0)))::BIGINT"
-_CARVE_PARTIAL = f"""
-WITH RECURSIVE base AS ({SPECS["value50"].sql()}), hist AS (SELECT code, count(*) AS freq FROM base GROUP BY 1),
-marked AS (SELECT -freq AS k, code AS c, freq::DOUBLE / (SELECT sum(freq) FROM hist)::DOUBLE <= {frac(20)} + 1e-12 AS keep FROM hist),
-s AS (SELECT list_sort(coalesce(list({{'k': k, 'c': c}}) FILTER (keep), [])) AS live, list_sort(coalesce(list({{'k': k, 'c': c}}) FILTER (NOT keep), [])) AS other, (sum(-k) // max(-k) FILTER (keep))::BIGINT AS theta FROM marked),
-r AS (
-  SELECT 0 AS block, live, other, theta, list_filter(live, lambda x: false) AS taken FROM s
-  UNION ALL
-  SELECT block + 1,
-    CASE WHEN fits THEN list_sort(list_filter(list_concat(list_transform(live[1:g], lambda x: {{'k': x.k + h, 'c': x.c}}), live[g + 1:]), lambda x: x.k < 0)) ELSE list_filter(live, lambda x: false) END,
-    CASE WHEN fits THEN list_sort(list_filter(list_transform(other, lambda x, i: {{'k': x.k + {_FILL}, 'c': x.c}}), lambda x: x.k < 0)) ELSE list_filter(other, lambda x: false) END,
-    theta,
-    CASE WHEN fits THEN list_filter(list_concat(list_transform(live[1:g], lambda x: {{'k': h, 'c': x.c}}), list_transform(other, lambda x, i: {{'k': {_FILL}, 'c': x.c}})), lambda x: x.k > 0)
-      ELSE list_transform(list_concat(live, other), lambda x: {{'k': -x.k, 'c': x.c}}) END
-  FROM (SELECT *, len(live) > 0 AND h > 0 AND lack <= spare AS fits
-        FROM (SELECT *, (theta - g) * h AS lack, coalesce({_TOTAL.format("other")}, 0) AS spare
-              FROM (SELECT *, least(-live[g].k, {_TOTAL.format("list_concat(live, other)")} // theta - coalesce(-live[g + 1].k, 0)) AS h
-                    FROM (SELECT *, least(theta, len(live))::BIGINT AS g FROM r WHERE len(live) + len(other) > 0))))),
-b AS (SELECT (block - 1)::INT AS block, unnest(taken) AS e FROM r WHERE block > 0)
-"""
+_CARVE_PARTIAL = "WITH RECURSIVE " + plan_sql.carve_ctes(SPECS["value50"].sql(), 20)
 
 
 @query(_CARVE_PARTIAL + _BLOCKS)
@@ -351,8 +332,9 @@ def overlap_matrix(spark, d):
     return b.alias("a").join(b.alias("b"), "code").groupBy(F.col("a.block").alias("i"), F.col("b.block").alias("j")).agg(F.sum(F.col("a.cnt") * F.col("b.cnt")).alias("common"))
 
 
-#: The runs of carved blocks that the plan of ``price50`` merges at sf0.01: with them SQL can carve, allocate and randomize.
-_RUNS_SF001 = [[5], [10, 9], [16, 15, 14], [13], [12], [11], [8, 7, 6, 4, 3, 2], [0], [1]]
+_PRICE = SPECS["price50"].sql()
+_PLAN = "WITH RECURSIVE " + plan_sql.plan_ctes(_PRICE, PRIOR, (POST,))
+_ORDERED = "WITH RECURSIVE " + plan_sql.order_ctes(_PRICE, PRIOR)
 
 
 def _fit(spark, d, spec="price50", prior=1 / PRIOR, post=1 / POST, **kw):
@@ -362,23 +344,20 @@ def _fit(spark, d, spec="price50", prior=1 / PRIOR, post=1 / POST, **kw):
     return rows, p
 
 
-@query()
+@query(_ORDERED + " SELECT place, block FROM placed")
 def order_blocks(spark, d):
     _, p = _fit(spark, d)
     return spark.createDataFrame(list(enumerate(p.plan.order)), "place int, block int")
 
 
-_ORDER_SF001 = [b for run in _RUNS_SF001 for b in run]
-
-
 def _band_sql(variant: str, order: str) -> str:
     return f"""SELECT '{variant}' AS variant, (SELECT max(abs(p.place - q.place)) FROM near JOIN {order} p ON near.i = p.block JOIN {order} q ON near.j = q.block)::INT AS bandwidth,
     (SELECT sum(place - first) FROM (SELECT q.place, min(p.place) AS first FROM near JOIN {order} p ON near.i = p.block JOIN {order} q ON near.j = q.block GROUP BY 1))::INT AS envelope,
     (SELECT count(*) FROM {order} p JOIN {order} q ON q.place = p.place + 1 JOIN b x ON x.block = p.block JOIN b y ON y.block = q.block AND x.e.c = y.e.c)::INT AS shared"""
 
 
-_BAND = _CARVE + ", near AS (SELECT DISTINCT x.block AS i, y.block AS j FROM b x JOIN b y ON x.e.c = y.e.c) " + " UNION ALL ".join(
-    _band_sql(v, values_sql([(k, b) for k, b in enumerate(o)], "place, block")) for v, o in (("banded", _ORDER_SF001), ("carved", sorted(_ORDER_SF001)))
+_BAND = _ORDERED + ", near AS (SELECT DISTINCT x.block AS i, y.block AS j FROM b x JOIN b y ON x.e.c = y.e.c) " + " UNION ALL ".join(
+    _band_sql(v, o) for v, o in (("banded", "placed"), ("carved", "(SELECT DISTINCT block AS place, block FROM bl)"))
 )
 
 
@@ -445,13 +424,14 @@ def assign_exact(spark, d):
     return publish.assign_rows(fx.ten_rows(spark), plan, KEY, "rank").select("row_id", "code", "sub_id")
 
 
-@query()
+@query(_PLAN + " SELECT sub_id, code, cnt FROM cnts")
 def assign_bucketed(spark, d):
+    """Rows by sub-table and value: the plan's own counts, whatever the buckets."""
     rows, p = _fit(spark, d)
     return publish.assign_rows(rows, p.plan, KEY, "bucketed").groupBy("sub_id", "code").agg(F.count("*").alias("cnt"))
 
 
-@query()
+@query(plan_sql.drawn_counts_sql(_PRICE, PRIOR, POST))
 def assign_bernoulli(spark, d):
     rows, p = _fit(spark, d)
     return publish.bernoulli_assign(rows, p.plan, KEY).groupBy("sub_id", "code").agg(F.count("*").alias("cnt"))
@@ -463,23 +443,17 @@ def publish_split(spark, d):
     return p.publish(rows)[0]
 
 
-_RUN_OF = values_sql([(b, k) for k, run in enumerate(_RUNS_SF001) for b in run], "block, sub_id")
-_EXACT = f"""{_CARVE},
-sub AS (SELECT b.block, r.sub_id, e.c AS code, e.k::BIGINT AS cnt FROM b JOIN {_RUN_OF} r ON b.block = r.block),
-quota AS (SELECT *, coalesce(sum(cnt) OVER (PARTITION BY code ORDER BY block ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS lo FROM sub),
+_EXACT = f"""{_PLAN},
+quota AS (SELECT *, coalesce(sum(cnt) OVER (PARTITION BY code ORDER BY block ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS lo FROM quotas),
 ranked AS (SELECT *, row_number() OVER (PARTITION BY code ORDER BY {uniform_sql(KEY, "place", "row_key")}, row_key) - 1 AS rank FROM base),
 asg AS (SELECT ranked.* EXCLUDE (rank), sub_id FROM ranked JOIN quota ON ranked.code = quota.code AND rank >= lo AND rank < lo + cnt),
-cnts AS (SELECT sub_id, code, sum(cnt) AS cnt FROM sub GROUP BY 1, 2),
-sub0 AS (SELECT sub_id, sum(cnt)::BIGINT AS n, count(*)::INT AS m, list(code ORDER BY code) AS domain, max(cnt)::DOUBLE / sum(cnt)::DOUBLE AS attained FROM cnts GROUP BY sub_id),
-sub1 AS (SELECT *, {amp_sql("attained", frac(POST))} AS amp FROM sub0),
-par AS (SELECT *, (amp - 1) / (m - 1 + amp) AS keep, 1 / (m - 1 + amp) AS swap FROM sub1),
 pub AS (SELECT a.* EXCLUDE (code), {pick_sql()} AS y FROM asg a JOIN par USING (sub_id))
 """
 
 
 @query(_EXACT + " SELECT row_key, l_returnflag, l_linestatus, l_linenumber, sub_id, y FROM pub")
 def publish_split_exact(spark, d):
-    """The whole release with ranks that any engine finds; the SQL is given the plan's runs at sf0.01, no more."""
+    """The whole release with ranks that any engine finds; the SQL finds the plan, too."""
     rows, p = _fit(spark, d, method="rank")
     return p.publish(rows)[0].select("row_key", "l_returnflag", "l_linestatus", "l_linenumber", "sub_id", "y")
 
@@ -491,11 +465,17 @@ def publish_degenerate(spark, d):
     return p.publish(rows)[0].select("row_key", "y", "sub_id")
 
 
-@query(key="strata_plans")
+_STRATA = " UNION ALL ".join(
+    f"SELECT * FROM (WITH RECURSIVE {plan_sql.plan_ctes(f"SELECT * FROM ({_PRICE}) WHERE l_returnflag = '{v}'", PRIOR, (3,))} SELECT '{v}' AS l_returnflag, sub_id, n, m, round(attained, 9) AS attained, round(amp, 6) AS amp, round(keep, 6) AS keep FROM par)"
+    for v in "ANR"
+)
+
+
+@query(_STRATA, key="strata_plans")
 def strata_split_plans(spark, d):
     rows = ex.secret_rows(spark, d, "price50")
     hist = rows.groupBy("l_returnflag", "code").agg(F.count("*").alias("freq"))
-    return strata_plans(hist, "l_returnflag", 1 / PRIOR, 1 / 3)
+    return strata_plans(hist, "l_returnflag", 1 / PRIOR, 1 / 3).withColumns({"attained": F.round("attained", 9), "amp": r6(F.col("amp")), "keep": r6(F.col("keep"))})
 
 
 # ---- baselines ------------------------------------------------------------------------------------------------------
@@ -656,9 +636,14 @@ def table1_given_columns(spark, d):
     return t.select("attribute", "m", r6(params.solve_keep(F.col("m"), F.lit(5.0))).alias("keep"), r6(params.solve_swap(F.col("m"), F.lit(5.0))).alias("swap"))
 
 
-@query()
+def _stats(spark, d, spec):
+    s = ex.stats_by_size(spark, d, spec, 1 / PRIOR, POST)
+    return s.withColumns({c: r6(F.col(c)) for c in ("avg_m", "avg_amp", "bound_ratio")})
+
+
+@query(plan_sql.stats_by_size_sql(_PRICE, PRIOR, POST, ex.SAMPLES))
 def table3_stats(spark, d):
-    return ex.stats_by_size(spark, d, "price50", 1 / PRIOR, POST)
+    return _stats(spark, d, "price50")
 
 
 _MATRIX = "d AS (SELECT sub_id, n, m, amp, unnest(domain) AS x, domain FROM par), mat AS (SELECT sub_id, x, y, CASE WHEN x = y THEN amp ELSE 1 END / (m - 1 + amp) AS prob FROM (SELECT *, unnest(domain) AS y FROM d))"
@@ -694,32 +679,40 @@ def reconstruction_error(spark, d):
     return out.select("code", "freq", F.round("est", 5).alias("est"), r6(F.col("rel_err")).alias("rel_err"))
 
 
-@query()
+_LEVELS = "WITH RECURSIVE " + plan_sql.plan_ctes(_PRICE, PRIOR, fx.POST_LEVELS)
+
+
+@query(f"{_LEVELS}, p AS (SELECT level, sum(cost) AS split FROM par GROUP BY 1) SELECT level, round(split / w.cost, 6) AS ratio FROM p JOIN {plan_sql.whole_par(PRIOR)} w USING (level)")
 def bound_ratio(spark, d):
     """Bound of the split over that of the whole table, for every level."""
     h = publish.collect_histogram(ex.secret_rows(spark, d, "price50"))
-    out = [(k, search.plan_split(h, 1 / PRIOR, 1 / k).bound / search.whole_plan(h, 1 / PRIOR, 1 / k).bound) for k in fx.POST_LEVELS]
+    out = [(k, round(search.plan_split(h, 1 / PRIOR, 1 / k).bound / search.whole_plan(h, 1 / PRIOR, 1 / k).bound, 6)) for k in fx.POST_LEVELS]
     return spark.createDataFrame(out, "level int, ratio double")
 
 
 _COVER_KEYS = 20
 
 
-@query()
+@query(
+    f"WITH {WHOLE}, keys AS (SELECT unnest(range(0, {_COVER_KEYS})) AS inst), many AS (SELECT inst, inst || '#' || row_key AS row_key, code, keep, domain FROM base, par, keys), "
+    f"c AS (SELECT inst, y, count(*) AS cnt FROM (SELECT inst, {pick_sql()} AS y FROM many) GROUP BY 1, 2), "
+    f"e AS (SELECT abs({estimate_sql('coalesce(cnt, 0)', 'n')} - freq) / n < {_A!r}::DOUBLE / sqrt(n) * (m / (amp - 1) + 1) AS inside FROM hist h CROSS JOIN keys CROSS JOIN par LEFT JOIN c ON c.inst = keys.inst AND c.y = h.code) "
+    "SELECT round(avg(inside::INT), 9) AS covered, count(*) AS estimates FROM e"
+)
 def bound_coverage(spark, d):
     """Share of keyed instances whose every estimate is within the whole table's bound."""
     rows = events50(spark, d).select("row_key", "code")
     s = search.whole_plan(publish.collect_histogram(rows), 1 / PRIOR, 1 / POST).subs[0]
     n, m, dom = s.n, len(s.counts), F.array(*map(F.lit, s.domain))
     many = rows.withColumn("inst", F.explode(F.sequence(F.lit(0), F.lit(_COVER_KEYS - 1))))
-    y = publish.randomized(F.col("code"), F.lit(s.keep), dom, KEY, F.concat_ws("#", F.col("inst").cast("string"), F.col("row_key")), "xxhash")
+    y = publish.randomized(F.col("code"), F.lit(s.keep), dom, KEY, F.concat_ws("#", F.col("inst").cast("string"), F.col("row_key")))
     counts = many.select("inst", y.alias("y")).groupBy("inst", "y").count()
     truth = spark.createDataFrame(sorted(s.counts.items()), "y int, freq long")
     grid = truth.crossJoin(spark.range(_COVER_KEYS).select(F.col("id").cast("int").alias("inst")))  # values never published, too
     counts = grid.join(counts, ["inst", "y"], "left").withColumn("count", F.coalesce("count", F.lit(0)))
     err = F.abs(params.estimate(F.col("count"), F.lit(n), F.lit(m), F.lit(s.amp)) - F.col("freq")) / n
     eps = params.error_bound(n, m, s.amp)
-    return counts.agg(F.avg((err < eps).cast("double")).alias("covered"), F.count("*").alias("estimates"))
+    return counts.agg(F.round(F.avg((err < eps).cast("double")), 9).alias("covered"), F.count("*").alias("estimates"))
 
 
 _POOL_COLS = ["event_type", "user7"]
@@ -866,9 +859,15 @@ def w10_error_by_n_price(spark, d):
     return ex.error_by_size(spark, d, "price50", ex.BALANCED, 6)
 
 
-@query()
+_KEPT = "count(*) AS sub_tables, round(avg(m), 6) AS avg_m, round(avg(amp), 6) AS avg_amp, round(avg(keep), 9) AS avg_keep, round(sum(n * keep) / sum(n), 9) AS weighted_keep"
+
+
+@query(
+    f"WITH RECURSIVE {plan_sql.plan_ctes(_PRICE, PRIOR, ex.BALANCED['levels'])} SELECT level, 'split' AS method, {_KEPT} FROM par GROUP BY level UNION ALL SELECT level, 'whole' AS method, {_KEPT} FROM {plan_sql.whole_par(PRIOR)} GROUP BY level"
+)
 def w11_keep_by_L(spark, d):
-    return ex.keep_by_level(spark, d, "price50", ex.BALANCED)
+    k = ex.keep_by_level(spark, d, "price50", ex.BALANCED)
+    return k.withColumns({c: F.round(c, p) for c, p in (("avg_m", 6), ("avg_amp", 6), ("avg_keep", 9), ("weighted_keep", 9))})
 
 
 @query(
@@ -883,9 +882,9 @@ def w11_keep_whole(spark, d):
     return spark.createDataFrame(table, "level int, n long, m int, amp double, keep double").withColumns({"amp": r6(F.col("amp")), "keep": F.round("keep", 9)})
 
 
-@query()
+@query(plan_sql.stats_by_size_sql(SPECS["value50"].sql(), PRIOR, POST, ex.SAMPLES))
 def w12_plan_stats(spark, d):
-    return ex.stats_by_size(spark, d, "value50", 1 / PRIOR, POST)
+    return _stats(spark, d, "value50")
 
 
 @query()
@@ -913,11 +912,20 @@ def w16_runtime(spark, d):
     return spark.createDataFrame(rows, "rows long, method string, seconds double")
 
 
-@query()
+_COUNTED = ("price50", "value50", "value14", "quantity50")
+
+
+@query(
+    " UNION ALL ".join(
+        f"SELECT * FROM (WITH RECURSIVE {plan_sql.plan_ctes(SPECS[spec].sql(), PRIOR, (POST,))} SELECT '{spec}' AS spec, (SELECT t FROM graph) AS blocks, (SELECT count(*) FROM bl)::INT AS entries, "
+        "(SELECT sum(k - start) FROM (SELECT k, unnest(least_to[1:k]) AS cost, unnest(range(0, k)) AS start FROM ended) WHERE isfinite(cost))::INT AS cells)"
+        for spec in _COUNTED
+    )
+)
 def plan_counters(spark, d):
     """What the plan search did: blocks, their entries, cells of the dynamic programme."""
     out = []
-    for spec in ("price50", "value50", "value14", "quantity50"):
+    for spec in _COUNTED:
         stats = search.plan_split(publish.collect_histogram(ex.secret_rows(spark, d, spec)), 1 / PRIOR, 1 / POST).stats
         out.append((spec, stats["blocks"], stats["entries"], stats["cells"]))
     return spark.createDataFrame(out, "spec string, blocks int, entries int, cells int")

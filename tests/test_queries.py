@@ -15,6 +15,7 @@ from spark_perturb.plans import search
 from spark_perturb.sources import plans as sp
 from spark_perturb.sources.specs import SPECS, load, read_any, validate, with_null_policy
 from spark_perturb.workloads import experiments as ex
+from spark_perturb.workloads import plan_sql
 
 NAMES = """whole_randomize keep_limits single_draw_randomize split_randomize amp_grid transition_matrix amplification_check reconstruct_whole
 w04_skew_attack w07_order suppress_bias planted_dependence fn_vector_public reconstruct_inverse count_query_single estimate_cube estimation_weights sub_table_params carve_blocks overlap_matrix merge_plan merge_segment_costs
@@ -45,12 +46,25 @@ def test_same_as_sql(spark, duck, sf_dir, name):
     assert rows_of(entry.queries()[name](spark, sf_dir).toPandas()) == rows_of(duck.sql(entry.oracle_sql()[name]).df())
 
 
-@pytest.mark.parametrize("name", ["publish_split_exact", "band_stats"])
-def test_same_as_sql_with_the_plans_runs(spark, name):
-    """Their SQL is given the plan of sf0.01."""
+PLANS = "order_blocks band_stats assign_bucketed assign_bernoulli publish_split_exact strata_plans table3_stats w12_plan_stats bound_ratio bound_coverage w11_keep_by_L plan_counters".split()
+
+
+@pytest.mark.parametrize("name", PLANS)
+def test_plans_same_as_sql(spark, duck, sf_dir, name):
+    """SQL carves, orders and cuts from the rows alone."""
+    assert rows_of(entry.queries()[name](spark, sf_dir).toPandas()) == rows_of(duck.sql(entry.oracle_sql()[name]).df())
+
+
+@pytest.mark.parametrize("spec", ["price50", "value50", "value14", "quantity50"])
+def test_whole_plan_same_as_sql(spec):
+    """Order, cuts and bound at sf0.01, of a column with values over the prior cap, too."""
     con = duckdb.connect()
-    con.sql("CREATE VIEW lineitem AS SELECT * FROM '/root/testdata/sf0.01/lineitem.parquet'")
-    assert rows_of(entry.queries()[name](spark, "/root/testdata/sf0.01").toPandas()) == rows_of(con.sql(entry.oracle_sql()[name]).df())
+    for t in ("lineitem", "events"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '/root/testdata/sf0.01/{t}.parquet'")
+    base = SPECS[spec].sql()
+    plan = search.plan_split(dict(con.sql(f"SELECT code, count(*) FROM ({base}) GROUP BY 1").fetchall()), 1 / 13, 1 / 6)
+    found = con.sql(f"WITH RECURSIVE {plan_sql.plan_ctes(base, 13, (6,))} SELECT (SELECT list(block ORDER BY place) FROM placed), (SELECT list(hi - lo ORDER BY lo) FROM runs), (SELECT sum(cost) FROM par)").fetchall()
+    assert found == [(plan.order, list(map(len, plan.runs)), pytest.approx(plan.bound))]
 
 
 @pytest.mark.parametrize("method", ["bucketed", "rank", "bernoulli"])
