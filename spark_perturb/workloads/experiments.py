@@ -36,24 +36,25 @@ def secret_rows(spark: SparkSession, sf_dir: str, spec: str, plant: float | None
     return s.bind(df) if plant is None else planted(s, df, plant)
 
 
-def scored(rows: DataFrame, cols: list[str], prior_cap: float, level: int, methods: tuple[str, ...] = METHODS, key: str = "release-1", max_dims: int = 2, pool: DataFrame | None = None, hist: dict[int, int] | None = None) -> dict[str, DataFrame]:
+def scored(rows: DataFrame, cols: list[str], prior_cap: float, level: int, methods: tuple[str, ...] = METHODS, key: str = "release-1", max_dims: int = 2, pool: DataFrame | None = None, hist: dict[int, int] | None = None, allocation: str = "bucketed") -> dict[str, DataFrame]:
     """method -> (gid, columns, code, act, est) over the query pool, for a posterior cap of 1 / ``level``. The pool and
-    the histogram do not depend on the level; who tries several gives both."""
+    the histogram do not depend on the level; who tries several gives both. ``allocation`` is how rows of a value are
+    ranked, see ``publish.ranked``."""
     pool = measure.query_pool(rows, cols, max_dims) if pool is None else pool
     hist = collect_histogram(rows) if hist is None else hist
     out = {}
     for m in methods:
         if m in ("split", "whole"):
-            p = SplitPublisher(prior_cap, 1 / level, DELTA, key=key)
+            p = SplitPublisher(prior_cap, 1 / level, DELTA, key=key, method=allocation)
             p.plan = plan_split(hist, prior_cap, 1 / level, DELTA) if m == "split" else whole_plan(hist, prior_cap, 1 / level, DELTA)
             published, plan_rows = p.publish(rows)
             est = estimate.estimate_cube(published, plan_rows, cols, max_dims)
         else:
             if max(hist.values()) * level > sum(hist.values()):
-                kept = bucketize.suppress(rows, level, key, hist=hist)
-                public_rows, counts = bucketize.bucketize(kept, level, key)
+                kept = bucketize.suppress(rows, level, key, allocation, hist=hist)
+                public_rows, counts = bucketize.bucketize(kept, level, key, allocation)
             else:
-                public_rows, counts = bucketize.bucketize(rows, level, key, hist=hist)
+                public_rows, counts = bucketize.bucketize(rows, level, key, allocation, hist=hist)
             est = bucketize.bucket_cube(public_rows, counts, cols, max_dims)
         out[m] = measure.paired(pool, est, cols)
     return out
@@ -65,17 +66,17 @@ def errors(rows: DataFrame, cols: list[str], prior_cap: float, level: int, n: in
     return reduce(DataFrame.unionByName, parts)
 
 
-def error_by_level(spark: SparkSession, sf_dir: str, spec: str, setting: dict, plant: float | None = None, levels: tuple[int, ...] | None = None) -> DataFrame:
+def error_by_level(spark: SparkSession, sf_dir: str, spec: str, setting: dict, plant: float | None = None, levels: tuple[int, ...] | None = None, **kw) -> DataFrame:
     """(level, method, selectivity, queries, rel_err): error against the target at fixed size."""
     rows = secret_rows(spark, sf_dir, spec, plant)
     cols = [c for c in rows.columns if c not in ("row_key", "code")]
     hist, pool = collect_histogram(rows), measure.query_pool(rows, cols)
     n = sum(hist.values())
-    parts = [errors(rows, cols, setting["prior_cap"], level, n, pool=pool, hist=hist).withColumn("level", F.lit(level)) for level in levels or setting["levels"]]
+    parts = [errors(rows, cols, setting["prior_cap"], level, n, pool=pool, hist=hist, **kw).withColumn("level", F.lit(level)) for level in levels or setting["levels"]]
     return reduce(DataFrame.unionByName, parts)
 
 
-def error_by_size(spark: SparkSession, sf_dir: str, spec: str, setting: dict, level: int, plant: float | None = None, shares: tuple[float, ...] = SAMPLES) -> DataFrame:
+def error_by_size(spark: SparkSession, sf_dir: str, spec: str, setting: dict, level: int, plant: float | None = None, shares: tuple[float, ...] = SAMPLES, **kw) -> DataFrame:
     """(rows, method, selectivity, queries, rel_err): error against the size at a fixed target."""
     whole = secret_rows(spark, sf_dir, spec, plant)
     cols = [c for c in whole.columns if c not in ("row_key", "code")]
@@ -84,7 +85,7 @@ def error_by_size(spark: SparkSession, sf_dir: str, spec: str, setting: dict, le
         rows = sample(whole, share)
         hist = collect_histogram(rows)
         n = sum(hist.values())
-        parts.append(errors(rows, cols, setting["prior_cap"], level, n, hist=hist).withColumn("rows", F.lit(n)))
+        parts.append(errors(rows, cols, setting["prior_cap"], level, n, hist=hist, **kw).withColumn("rows", F.lit(n)))
     return reduce(DataFrame.unionByName, parts)
 
 

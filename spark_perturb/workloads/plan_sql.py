@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from spark_perturb.functions.digest import uniform_sql
 from spark_perturb.functions.params import confidence_factor
-from spark_perturb.workloads.oracle import KEY, amp_sql, frac
+from spark_perturb.workloads.oracle import KEY, amp_sql, estimate_sql, frac, pick_sql
 
 _TOTAL = "(-list_sum(list_transform({0}, lambda x: x.k)))::BIGINT"
 _FILL = "least(-x.k, greatest(0, lack - coalesce(-list_sum(list_transform(other[1:i - 1], lambda y: y.k)), 0)))::BIGINT"
@@ -17,7 +17,12 @@ def carve_ctes(base: str, prior: int) -> str:
     return f"""
 base AS ({base}), hist AS (SELECT code, count(*) AS freq FROM base GROUP BY 1),
 marked AS (SELECT -freq AS k, code AS c, freq::DOUBLE / (SELECT sum(freq) FROM hist)::DOUBLE <= {frac(prior)} + 1e-12 AS keep FROM hist),
-s AS (SELECT list_sort(coalesce(list({{'k': k, 'c': c}}) FILTER (keep), [])) AS live, list_sort(coalesce(list({{'k': k, 'c': c}}) FILTER (NOT keep), [])) AS other, (sum(-k) // max(-k) FILTER (keep))::BIGINT AS theta FROM marked),
+{_blocks_ctes("(sum(-k) // max(-k) FILTER (keep))::BIGINT")}"""
+
+
+def _blocks_ctes(theta: str) -> str:
+    """s, r and b of :func:`carve_ctes`, from ``marked`` and a level."""
+    return f"""s AS (SELECT list_sort(coalesce(list({{'k': k, 'c': c}}) FILTER (keep), [])) AS live, list_sort(coalesce(list({{'k': k, 'c': c}}) FILTER (NOT keep), [])) AS other, {theta} AS theta FROM marked),
 r AS (
   SELECT 0 AS block, live, other, theta, list_filter(live, lambda x: false) AS taken FROM s
   UNION ALL
@@ -111,3 +116,42 @@ def drawn_counts_sql(base: str, prior: int, level: int) -> str:
 steps AS (SELECT sub_id, code, sum(cnt) OVER w - cnt AS before, sum(cnt) OVER w AS after, sum(cnt) OVER (PARTITION BY code) AS total FROM cnts WINDOW w AS (PARTITION BY code ORDER BY sub_id ROWS UNBOUNDED PRECEDING)),
 drawn AS (SELECT code, {uniform_sql(KEY, "draw", "row_key")} AS u FROM base)
 SELECT sub_id, drawn.code, count(*) AS cnt FROM drawn JOIN steps ON drawn.code = steps.code AND u >= before::DOUBLE / total AND (u < after::DOUBLE / total OR after = total) GROUP BY 1, 2"""
+
+
+def error_sql(base: str, cols: list[str], prior: int, levels: tuple[int, ...], selectivities: tuple[float, ...], max_dims: int = 2) -> str:
+    """(level, method, selectivity, queries, rel_err) of the split, the whole-domain release and the buckets, all with
+    ranks in order of digests: rows are allocated, randomized, dealt to buckets and estimated from."""
+    n = len(cols)
+    gids = [g for g in range(1 << n) if n - g.bit_count() <= max_dims]
+    spread = ", ".join(f"CASE WHEN gid & {1 << (n - 1 - i)} = 0 THEN {c} END AS {c}" for i, c in enumerate(cols))
+    keys = "gid, " + ", ".join(cols)
+    on = lambda a, b: " AND ".join([f"{a}.gid = {b}.gid", *(f"{a}.{c} IS NOT DISTINCT FROM {b}.{c}" for c in cols)])
+    dealt = " UNION ALL ".join(
+        f"SELECT {level} AS level, * FROM (WITH RECURSIVE marked AS (SELECT -freq AS k, code AS c, true AS keep FROM hist), {_blocks_ctes(f'{level}::BIGINT')} SELECT block, e.c AS code, e.k::BIGINT AS cnt FROM b)"
+        for level in levels
+    )
+    return f"""WITH RECURSIVE {plan_ctes(base, prior, levels)},
+ranked AS (SELECT *, row_number() OVER (PARTITION BY code ORDER BY {uniform_sql(KEY, "place", "row_key")}, row_key) - 1 AS rank FROM base),
+quota AS (SELECT *, coalesce(sum(cnt) OVER (PARTITION BY level, code ORDER BY block ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS lo FROM quotas),
+both_par AS (SELECT 'split' AS method, level, sub_id, m, amp, keep, domain FROM par UNION ALL SELECT 'whole', level, 0, m, amp, keep, (SELECT list(code ORDER BY code) FROM hist) FROM {whole_par(prior)}),
+assigned AS (SELECT 'split' AS method, level, sub_id, ranked.* FROM ranked JOIN quota ON ranked.code = quota.code AND rank >= lo AND rank < lo + cnt UNION ALL SELECT 'whole', level, 0, ranked.* FROM ranked, levels),
+pub AS (SELECT a.* EXCLUDE (code), {pick_sql()} AS y FROM assigned a JOIN both_par USING (method, level, sub_id)),
+gids AS (SELECT unnest({gids}) AS gid),
+cells AS (SELECT method, level, gid, {spread}, sub_id, y, count(*) AS cnt FROM pub, gids GROUP BY ALL),
+sizes AS (SELECT method, level, {keys}, sub_id, sum(cnt)::BIGINT AS size FROM cells GROUP BY ALL),
+grid AS (SELECT s.*, m, amp, unnest(domain) AS code FROM sizes s JOIN both_par USING (method, level, sub_id)),
+inverted AS (SELECT g.method, g.level, {", ".join(f"g.{c}" for c in ["gid", *cols])}, g.code, sum(CASE WHEN amp IS NULL THEN coalesce(cnt, 0) ELSE {estimate_sql("coalesce(cnt, 0)", "size")} END) AS est
+  FROM grid g LEFT JOIN cells c ON g.method = c.method AND g.level = c.level AND g.sub_id = c.sub_id AND g.code = c.y AND {on("g", "c")} GROUP BY ALL),
+dealt AS ({dealt}),
+heights AS (SELECT *, coalesce(sum(cnt) OVER (PARTITION BY level, code ORDER BY block ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS lo,
+  count(*) OVER w = level AND min(cnt) OVER w = max(cnt) OVER w AS even FROM dealt WINDOW w AS (PARTITION BY level, block)),
+bucketed AS (SELECT level, block, CASE WHEN even THEN rank - lo ELSE 0 END AS part, ranked.* FROM ranked JOIN heights h ON ranked.code = h.code AND rank >= lo AND rank < lo + cnt),
+shares AS (SELECT level, block, part, code, count(*) AS cnt, sum(count(*)) OVER (PARTITION BY level, block, part) AS size FROM bucketed GROUP BY 1, 2, 3, 4),
+per AS (SELECT level, block, part, gid, {spread}, count(*) AS held FROM bucketed, gids GROUP BY ALL),
+evened AS (SELECT level, {keys}, code, sum(held * cnt / size::DOUBLE) AS est FROM per JOIN shares USING (level, block, part) GROUP BY ALL),
+found AS (SELECT method, level, {keys}, code, est FROM inverted UNION ALL SELECT 'buckets', level, {keys}, code, est FROM evened),
+pool AS (SELECT gid, {spread}, code, count(*) AS act FROM base, gids GROUP BY ALL),
+tried AS (SELECT method, level, pool.* FROM pool, levels, (SELECT unnest(['split', 'whole', 'buckets']) AS method)),
+pairs AS (SELECT t.*, coalesce(f.est, 0) AS est FROM tried t LEFT JOIN found f ON t.method = f.method AND t.level = f.level AND t.code = f.code AND {on("t", "f")})
+SELECT level, method, s AS selectivity, count(*) AS queries, round(avg(abs(act - est) / act), 6) AS rel_err
+FROM pairs, (SELECT unnest([{", ".join(f"{x}::DOUBLE" for x in selectivities)}]) AS s) WHERE act >= s * (SELECT count(*) FROM base) GROUP BY 1, 2, 3"""

@@ -849,6 +849,35 @@ def w09_error_by_L_planted(spark, d):
     return ex.error_by_level(spark, d, "price50", ex.BALANCED, plant=0.75)
 
 
+def _exact(df: DataFrame) -> DataFrame:
+    return df.withColumn("rel_err", r6(F.col("rel_err")))
+
+
+_EVENTS = SPECS["value50"].sql()
+_PLANTED = f"SELECT *, (CASE WHEN {uniform_sql('plant', 'own', 'row_key')} < 0.75 THEN floor(code / 10) ELSE floor({uniform_sql('plant', 'any', 'row_key')} * 5) END)::INT AS planted FROM ({_EVENTS})"
+
+
+@query(plan_sql.error_sql(_EVENTS, EVENT_COLS, PRIOR, ex.BALANCED["levels"], ex.SELECTIVITIES))
+def w09_error_exact(spark, d):
+    """Error against the target, with ranks that any engine finds: the SQL makes all three releases itself."""
+    return _exact(ex.error_by_level(spark, d, "value50", ex.BALANCED, allocation="rank"))
+
+
+@query(plan_sql.error_sql(_PLANTED, [*EVENT_COLS, "planted"], PRIOR, ex.BALANCED["levels"], ex.SELECTIVITIES))
+def w09_error_exact_planted(spark, d):
+    return _exact(ex.error_by_level(spark, d, "value50", ex.BALANCED, plant=0.75, allocation="rank"))
+
+
+@query(
+    " UNION ALL ".join(
+        f"SELECT (SELECT count(*) FROM ({plan_sql.sampled(_EVENTS, share)})) AS rows, * EXCLUDE (level) FROM ({plan_sql.error_sql(plan_sql.sampled(_EVENTS, share), EVENT_COLS, PRIOR, (POST,), ex.SELECTIVITIES)})" for share in ex.SAMPLES
+    )
+)
+def w10_error_exact(spark, d):
+    """Error against the size, as ``w09_error_exact``."""
+    return _exact(ex.error_by_size(spark, d, "value50", ex.BALANCED, POST, allocation="rank"))
+
+
 @query()
 def w10_error_by_n(spark, d):
     return ex.error_by_size(spark, d, "value50", ex.BALANCED, 6)

@@ -67,6 +67,13 @@ def test_whole_plan_same_as_sql(spec):
     assert found == [(plan.order, list(map(len, plan.runs)), pytest.approx(plan.bound))]
 
 
+def test_errors_same_as_sql(spark, duck, sf_dir):
+    """Split, whole and buckets, from the rows to the errors."""
+    got = ex.error_by_level(spark, sf_dir, "value50", ex.BALANCED, levels=(6, 3), allocation="rank").toPandas()
+    want = duck.sql(plan_sql.error_sql(SPECS["value50"].sql(), SPECS["value50"].public_names, 13, (6, 3), ex.SELECTIVITIES)).df()
+    assert rows_of(got.round({"rel_err": 6})) == rows_of(want) and set(want["method"]) == set(ex.METHODS)
+
+
 @pytest.mark.parametrize("method", ["bucketed", "rank", "bernoulli"])
 def test_only_the_fitted_snapshot_is_published(spark, method):
     """Further rows would be dropped beyond the quotas, missing ones would break them."""
