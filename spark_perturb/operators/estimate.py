@@ -52,10 +52,11 @@ def estimate_group_by(published: DataFrame, plan_rows: DataFrame, public_cols: l
 
     One aggregation of the rows to cells; sizes, zero cells and sums over sub-tables come from the cells."""
     cells = published.groupBy(*public_cols, "sub_id", "y").agg(F.count("*").alias("cnt"))
-    return _from_cells(cells, plan_rows, public_cols)
+    return estimate_cells(cells, plan_rows, public_cols)
 
 
-def _from_cells(cells: DataFrame, plan_rows: DataFrame, public_cols: list[str]) -> DataFrame:
+def estimate_cells(cells: DataFrame, plan_rows: DataFrame, public_cols: list[str]) -> DataFrame:
+    """:func:`estimate_group_by` from (public columns, sub_id, y, cnt) on."""
     sizes = cells.groupBy(*public_cols, "sub_id").agg(F.sum("cnt").alias("size"))
     grid = sizes.join(F.broadcast(plan_rows.select("sub_id", "m", "amp", "domain")), "sub_id").withColumn("code", F.explode("domain")).drop("domain")
     on = [F.col(f"g.{c}").eqNullSafe(F.col(f"c.{c}")) for c in public_cols] + [F.col("g.sub_id") == F.col("c.sub_id"), F.col("g.code") == F.col("c.y")]
@@ -80,7 +81,7 @@ def estimate_cube(published: DataFrame, plan_rows: DataFrame, cols: list[str], m
     the finest cells; the grouping sets expand those."""
     cells = published.groupBy(*cols, "sub_id", "y").agg(F.count("*").alias("cnt"))
     sets = spread_sets(cells, cols, max_dims).groupBy("gid", *cols, "sub_id", "y").agg(F.sum("cnt").alias("cnt"))
-    return _from_cells(sets, plan_rows, ["gid", *cols])
+    return estimate_cells(sets, plan_rows, ["gid", *cols])
 
 
 def estimate_count(published: DataFrame, plan_rows: DataFrame, cond: Column, value: int) -> DataFrame:

@@ -16,22 +16,25 @@ def query_pool(rows: DataFrame, cols: list[str], max_dims: int = 2) -> DataFrame
     return spread_sets(cells, cols, max_dims).groupBy("gid", *cols, "code").agg(F.sum("act").alias("act"))
 
 
-def paired(pool: DataFrame, estimates: DataFrame, cols: list[str]) -> DataFrame:
-    """``pool`` with ``est``; 0 where a method publishes nothing for a cell."""
-    e = estimates.select("gid", *cols, "code", "est")
+def paired(pool: DataFrame, estimates: DataFrame, cols: list[str], keys: list[str] | None = None) -> DataFrame:
+    """``pool`` with ``est``; 0 where a method publishes nothing for a cell. ``keys`` are further columns of both."""
+    keys = keys or []
+    e = estimates.select(*keys, "gid", *cols, "code", "est")
     cond = (F.col("a.gid") == F.col("e.gid")) & (F.col("a.code") == F.col("e.code"))
+    for k in keys:
+        cond = cond & (F.col(f"a.{k}") == F.col(f"e.{k}"))
     for c in cols:
         cond = cond & F.col(f"a.{c}").eqNullSafe(F.col(f"e.{c}"))
     return pool.alias("a").join(e.alias("e"), cond, "left").select("a.*", F.coalesce("e.est", F.lit(0.0)).alias("est"))
 
 
-def relative_error(pairs: DataFrame, n_rows: int, selectivities: tuple[float, ...] = (0.001, 0.005, 0.01)) -> DataFrame:
-    """(selectivity, queries, rel_err): the mean of |act - est| / act over queries whose answer is at least so large a
-    share of the rows."""
+def relative_error(pairs: DataFrame, n_rows: int, selectivities: tuple[float, ...] = (0.001, 0.005, 0.01), *by: str) -> DataFrame:
+    """(by, selectivity, queries, rel_err): the mean of |act - est| / act over queries whose answer is at least so large
+    a share of the rows."""
     err = F.abs(F.col("act") - F.col("est")) / F.col("act")
     levels = F.explode(F.array(*map(F.lit, selectivities))).alias("selectivity")
-    passing = pairs.withColumn("err", err).select("act", "err", levels).filter(F.col("act") >= F.col("selectivity") * n_rows)
-    return passing.groupBy("selectivity").agg(F.count("*").alias("queries"), F.avg("err").alias("rel_err"))
+    passing = pairs.withColumn("err", err).select(*by, "act", "err", levels).filter(F.col("act") >= F.col("selectivity") * n_rows)
+    return passing.groupBy(*by, "selectivity").agg(F.count("*").alias("queries"), F.avg("err").alias("rel_err"))
 
 
 def scatter(pairs: DataFrame, n_rows: int, selectivity: float = 0.001) -> DataFrame:

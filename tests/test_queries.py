@@ -286,3 +286,37 @@ def test_ablations_are_whole(spark, sf_dir, monkeypatch):
     assert set(got) == variants and got["exhaustive_cut"]["bound"] == pytest.approx(full.bound)
     assert got["exhaustive_partition"]["bound"] < got["exhaustive_cut"]["bound"]
     assert got["random_rows"]["bound"] is None or got["random_rows"]["bound"] > got["exhaustive_partition"]["bound"]
+
+
+def test_releases_of_all_levels_rank_the_rows_once(spark, monkeypatch):
+    """A row's rank is the same in every release of one key; each release that ranked all rows again ran out of time."""
+    calls = []
+
+    def counted(rows, key, *args):
+        calls.append(key)
+        return own(rows, key, *args)
+
+    own = publish.ranked
+    for module in (publish, bucketize, ex):
+        monkeypatch.setattr(module, "ranked", counted, raising=False)
+    rows = ex.secret_rows(spark, "/root/testdata/sf0.01", "price50").cache()
+    cols = ["l_returnflag", "l_linenumber"]
+    e = ex.error_by_level(spark, "/root/testdata/sf0.01", "price50", ex.BALANCED, levels=(6, 3)).count()
+    assert e and len(calls) == 1
+    pairs = ex.scored(rows, cols, 1 / 13, 6)
+    public, counts = bucketize.bucketize(rows, 6, "release-1")
+    p = publish.SplitPublisher(1 / 13, 1 / 6)
+    p.fit(rows)
+    single = {"buckets": bucketize.bucket_cube(public, counts, cols), "split": estimate.estimate_cube(*p.publish(rows), cols)}
+    for m, est in single.items():
+        want = measure.paired(measure.query_pool(rows, cols), est, cols)
+        both = pairs[m].alias("a").join(want.alias("b"), [F.col(f"a.{c}").eqNullSafe(F.col(f"b.{c}")) for c in ("gid", *cols, "code")])
+        got = both.agg(F.count("*").alias("n"), F.max(F.abs(F.col("a.est") - F.col("b.est"))).alias("far"), F.max(F.abs(F.col("a.act") - F.col("b.act"))).alias("act")).first()
+        assert got["n"] == want.count() == pairs[m].count() and got["far"] < 1e-6 and got["act"] == 0
+
+
+def test_releases_of_another_snapshot_are_refused(spark, sf_dir):
+    rows = ex.secret_rows(spark, sf_dir, "price50")
+    hist = publish.collect_histogram(rows)
+    with pytest.raises(publish.SnapshotError):
+        ex.scored(rows.filter("l_linenumber > 1"), ["l_returnflag"], 1 / 13, 6, hist=hist)
