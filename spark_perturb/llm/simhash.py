@@ -45,9 +45,11 @@ def fingerprint(text: bytes | None, width: int = 3, seed: int = 42) -> int:
     shingle; no words (null, empty, blank) give 0.
     """
     words = split_words(text)
-    if not words:
-        return 0
-    hashes = shingle_hashes(words, width, seed)
+    return majority_bits(shingle_hashes(words, width, seed)) if words else 0
+
+
+def majority_bits(hashes: list[int]) -> int:
+    """The fingerprint of a text's shingle hashes, repeats included."""
     set_in = np.zeros(64, np.int64)
     for at in range(0, len(hashes), _CHUNK):
         part = np.array(hashes[at : at + _CHUNK], dtype="<u8")
