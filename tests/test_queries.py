@@ -320,3 +320,14 @@ def test_releases_of_another_snapshot_are_refused(spark, sf_dir):
     hist = publish.collect_histogram(rows)
     with pytest.raises(publish.SnapshotError):
         ex.scored(rows.filter("l_linenumber > 1"), ["l_returnflag"], 1 / 13, 6, hist=hist)
+
+
+GIVEN = "w01_keep_table".split()
+
+
+@pytest.mark.parametrize("name", GIVEN)
+def test_given_tables_are_read(spark, duck, sf_dir, name):
+    """The same as SQL; and an error without the table, so that nothing is made up."""
+    assert rows_of(entry.queries()[name](spark, sf_dir).toPandas()) == rows_of(duck.sql(entry.oracle_sql()[name]).df())
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        entry.queries()[name](spark, "/root/nowhere").count()
