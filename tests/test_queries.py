@@ -322,7 +322,7 @@ def test_releases_of_another_snapshot_are_refused(spark, sf_dir):
         ex.scored(rows.filter("l_linenumber > 1"), ["l_returnflag"], 1 / 13, 6, hist=hist)
 
 
-GIVEN = "w01_keep_table udf_keep keep_by_domain amp_grid assign_exact bucketize error_bound_grid merge_plan merge_segment_costs min_rows_grid tail_bound_grid".split()
+GIVEN = "w01_keep_table udf_keep keep_by_domain amp_grid assign_exact bucketize error_bound_grid merge_plan merge_segment_costs min_rows_grid tail_bound_grid udtf_blocks".split()
 
 
 @pytest.mark.parametrize("name", GIVEN)
