@@ -301,8 +301,10 @@ def test_releases_of_all_levels_rank_the_rows_once(spark, monkeypatch):
         monkeypatch.setattr(module, "ranked", counted, raising=False)
     rows = ex.secret_rows(spark, "/root/testdata/sf0.01", "price50").cache()
     cols = ["l_returnflag", "l_linenumber"]
-    e = ex.error_by_level(spark, "/root/testdata/sf0.01", "price50", ex.BALANCED, levels=(6, 3)).count()
-    assert e and len(calls) == 1
+    for plant in (None, 0.75):
+        calls.clear()
+        e = ex.error_by_level(spark, "/root/testdata/sf0.01", "price50", ex.BALANCED, plant, levels=(6, 3)).count()
+        assert e and len(calls) == 1
     pairs = ex.scored(rows, cols, 1 / 13, 6)
     public, counts = bucketize.bucketize(rows, 6, "release-1")
     p = publish.SplitPublisher(1 / 13, 1 / 6)
