@@ -317,6 +317,41 @@ def test_releases_of_all_levels_rank_the_rows_once(spark, monkeypatch):
         assert got["n"] == want.count() == pairs[m].count() and got["far"] < 1e-6 and got["act"] == 0
 
 
+def test_runs_of_ranks_move_cut_buckets_alone(spark, monkeypatch):
+    """The same runs as by ranking all rows, gaps between them too; on 36 million rows sorting all took most of the time."""
+    rows = ex.secret_rows(spark, "/root/testdata/sf0.01", "price50", 0.75).cache()
+    hist = publish.collect_histogram(rows)
+    runs = [r for c, f in hist.items() for r in ((c, 0, f // 3), (c, f // 3, f // 2), (c, f // 2 + 2, f))]
+    q = spark.createDataFrame([(*r, k) for k, r in enumerate(runs)], "q_code int, lo long, hi long, run int")
+    sorted_rows, own = [], publish.ranked
+
+    def counted(*args):
+        sorted_rows.append(own(*args).count())
+        return own(*args)
+
+    for method, buckets in (("bucketed", 64), ("bucketed", 1 << 20), ("rank", 64)):
+        full = own(rows, "release-1", method, buckets)
+        want = full.join(q, (F.col("code") == F.col("q_code")) & (F.col("rank") >= F.col("lo")) & (F.col("rank") < F.col("hi"))).select(*rows.columns, "run")
+        with monkeypatch.context() as m:
+            m.setattr(publish, "ranked", counted)
+            got = publish.run_of_ranks(rows, runs, "release-1", method, buckets).select(*rows.columns, "run")
+        if buckets == 64:  # some rows have the same key
+            assert got.groupBy("row_key", "code", "run").count().exceptAll(want.groupBy("row_key", "code", "run").count()).count() == 0
+        assert got.count() == want.count() == sum(hi - lo for _, lo, hi in runs)
+    assert sorted_rows[0] < 0.1 * sum(hist.values()) == 0.1 * sorted_rows[1]
+
+
+def test_draws_are_made_once_a_row(spark, sf_dir):
+    """Not again for each part that a row goes to; and cells are cached in few partitions."""
+    rows = ex.secret_rows(spark, sf_dir, "price50")
+    hist = publish.collect_histogram(rows)
+    cells = ex.released(rows, ["l_returnflag"], 1 / 13, (6, 3), ex.METHODS, "release-1", "bucketed", hist)[0]
+    plan = cells._jdf.queryExecution().analyzed().toString()
+    assert cells.rdd.getNumPartitions() <= spark.sparkContext.defaultParallelism
+    above = spark._jsparkSession.sessionState().optimizer().execute(cells._jdf.queryExecution().analyzed()).toString().split("Generate explode(parts")[0]
+    assert "md5" in plan and "md5" not in above
+
+
 def test_releases_of_another_snapshot_are_refused(spark, sf_dir):
     rows = ex.secret_rows(spark, sf_dir, "price50")
     hist = publish.collect_histogram(rows)
